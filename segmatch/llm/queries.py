@@ -5,8 +5,46 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from .common import table
+from .common import crc_mod, table
+
+
+def op3_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Batches of all documents in 16 length buckets of least padding."""
+    from .packing import pack
+
+    return pack(table(spark, sf_dir, "documents"))
+
+
+def op4_impact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 5 best inner products of each vector whose id is divisible by 50."""
+    from .topk import top_k
+
+    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
+def op5_differencing_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents in 24 shards of nearly equal bytes."""
+    from .sharding import shard_rows
+
+    return shard_rows(table(spark, sf_dir, "documents"))
+
+
+def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of each document inside 10-word windows of the benchmark."""
+    from .decontaminate import find_items
+
+    return find_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("items")
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of each document, learnt outside the held-out quarter."""
+    from .language import identify
+
+    docs = table(spark, sf_dir, "documents")
+    found = identify(docs, crc_mod("doc_id", 4) != 2)
+    return found.select("doc_id", F.coalesce(crc_mod("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -19,7 +57,62 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_length_buckets": op3_length_buckets,
+    "op4_impact_topk": op4_impact_topk,
+    "op5_differencing_shards": op5_differencing_shards,
+    "op8_decontaminate": op8_decontaminate,
+    "op9_language_id": op9_language_id,
     "op10_token_counts": op10_token_counts,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op4_impact_topk": """
+        WITH v AS (
+            SELECT vec_id, [floor(256 * CAST(x AS DOUBLE)) FOR x IN embedding] AS e
+            FROM embeddings
+            WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+              AND len([x FOR x IN embedding IF x IS NULL OR NOT isfinite(x)]) = 0
+        ), s AS (
+            SELECT q.vec_id AS query_id, v.vec_id, CAST(list_inner_product(q.e, v.e) AS BIGINT) AS score
+            FROM v AS q JOIN v ON q.vec_id <> v.vec_id
+            WHERE q.vec_id % 50 = 0
+        ), r AS (
+            SELECT query_id, vec_id, score,
+                   CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS "rank"
+            FROM s
+        )
+        SELECT query_id, "rank", vec_id, score FROM r WHERE "rank" <= 5
+    """,
+    "op8_decontaminate": """
+        WITH d AS (
+            SELECT row_number() OVER () AS uid, doc_id,
+                   regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+                                      '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w
+            FROM documents
+        ), b AS (
+            SELECT item_id,
+                   regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+                                      '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w
+            FROM benchmark WHERE item_id IS NOT NULL AND text IS NOT NULL
+        ), p AS (
+            SELECT DISTINCT CAST(item_id AS VARCHAR) AS item, k, array_to_string(w[i:i + k - 1], ' ') AS s
+            FROM (SELECT item_id, w, least(len(w), 10) AS k, unnest(range(1, len(w) - least(len(w), 10) + 2)) AS i
+                  FROM b WHERE len(w) > 0)
+        ), dw AS (
+            SELECT uid, k, i, array_to_string(w[i:i + k - 1], ' ') AS s
+            FROM (SELECT uid, w, k, unnest(range(1, len(w) - k + 2)) AS i
+                  FROM d JOIN (SELECT DISTINCT k FROM p) ON len(w) >= k)
+        ), m AS (
+            SELECT uid, dw.k, i, item FROM dw JOIN p ON dw.k = p.k AND dw.s = p.s
+        ), hits AS (
+            SELECT uid, count(DISTINCT i + o) AS n_hit
+            FROM (SELECT uid, i, unnest(range(0, k)) AS o FROM m) GROUP BY uid
+        ), its AS (
+            SELECT uid, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items
+            FROM (SELECT DISTINCT uid, item FROM m) GROUP BY uid
+        )
+        SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items,
+               sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+        FROM d LEFT JOIN hits USING (uid) LEFT JOIN its USING (uid)
+    """,
+}
