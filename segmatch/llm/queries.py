@@ -10,6 +10,21 @@ from pyspark.sql import functions as F
 from .common import crc_mod, table
 
 
+def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality of each document, learnt outside the held-out third."""
+    from .quality import score_quality
+
+    found = score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), crc_mod("doc_id", 3) != 1)
+    return found.select("doc_id", F.coalesce(crc_mod("doc_id", 3) == 1, F.lit(False)).alias("held_out"), "score", "predicted")
+
+
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data in all documents."""
+    from .pii import find_pii
+
+    return find_pii(table(spark, sf_dir, "documents")).drop("redacted")
+
+
 def op3_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Batches of all documents in 16 length buckets of least padding."""
     from .packing import pack
@@ -57,6 +72,8 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_quality_classifier": op1_quality_classifier,
+    "op2_pii": op2_pii,
     "op3_length_buckets": op3_length_buckets,
     "op4_impact_topk": op4_impact_topk,
     "op5_differencing_shards": op5_differencing_shards,
