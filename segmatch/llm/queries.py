@@ -46,6 +46,13 @@ def op5_differencing_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_rows(table(spark, sf_dir, "documents"))
 
 
+def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of each document left without 50-byte strings of earlier documents."""
+    from .suffixes import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of each document inside 10-word windows of the benchmark."""
     from .decontaminate import find_items
@@ -77,6 +84,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_length_buckets": op3_length_buckets,
     "op4_impact_topk": op4_impact_topk,
     "op5_differencing_shards": op5_differencing_shards,
+    "op6_suffix_dedup": op6_suffix_dedup,
     "op8_decontaminate": op8_decontaminate,
     "op9_language_id": op9_language_id,
     "op10_token_counts": op10_token_counts,
@@ -100,6 +108,34 @@ ORACLE_SQL: dict[str, str] = {
         )
         SELECT query_id, "rank", vec_id, score FROM r WHERE "rank" <= 5
     """,
+    "op6_suffix_dedup": """
+        WITH d AS (
+            SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents
+        ), w AS (
+            SELECT doc_id, i, substr(h, 2 * i + 1, 100) AS s
+            FROM (SELECT doc_id, h, unnest(range(0, n - 49)) AS i FROM d WHERE n >= 50)
+        ), e AS (
+            SELECT s, min(doc_id) AS m FROM w GROUP BY s
+        ), r AS (
+            SELECT w.doc_id, w.i FROM w JOIN e ON w.s = e.s AND e.m < w.doc_id
+        ), f AS (
+            SELECT doc_id, i, CASE WHEN i - lag(i) OVER (PARTITION BY doc_id ORDER BY i) <= 50 THEN 0 ELSE 1 END AS fresh FROM r
+        ), g AS (
+            SELECT doc_id, i, sum(fresh) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM f
+        ), runs AS (
+            SELECT doc_id, run, min(i) AS a, max(i) + 50 AS b FROM g GROUP BY doc_id, run
+        ), gaps AS (
+            SELECT doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS upto FROM runs
+        ), k AS (
+            SELECT d.doc_id, sum(b - a) AS n_removed, count(*) AS n_spans, max(b) AS last,
+                   string_agg(substr(h, CAST(2 * upto + 1 AS BIGINT), CAST(2 * (a - upto) AS BIGINT)), '' ORDER BY a) AS kept
+            FROM gaps JOIN d ON d.doc_id = gaps.doc_id GROUP BY d.doc_id
+        )
+        SELECT d.doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed,
+               coalesce(n_spans, 0) AS n_spans,
+               sha256(unhex(coalesce(kept || substr(h, CAST(2 * last + 1 AS BIGINT)), h))) AS kept_sha256
+        FROM d LEFT JOIN k ON k.doc_id = d.doc_id
+    """,
     "op8_decontaminate": """
         WITH d AS (
             SELECT row_number() OVER () AS uid, doc_id,
