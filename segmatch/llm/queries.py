@@ -53,6 +53,13 @@ def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of documents whose 3-word shingle sets are 90 per cent alike."""
+    from .ngram_join import similar_groups
+
+    return similar_groups(table(spark, sf_dir, "documents"), width=3, similarity=(90, 100))
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of each document inside 10-word windows of the benchmark."""
     from .decontaminate import find_items
@@ -85,6 +92,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_impact_topk": op4_impact_topk,
     "op5_differencing_shards": op5_differencing_shards,
     "op6_suffix_dedup": op6_suffix_dedup,
+    "op7_ngram_join": op7_ngram_join,
     "op8_decontaminate": op8_decontaminate,
     "op9_language_id": op9_language_id,
     "op10_token_counts": op10_token_counts,
