@@ -41,7 +41,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts the lineage, computes it once."""
+    """Write ``df`` to the shared folder and read it back: cuts the lineage, computes it once.
+
+    The session's codec is kept: zstd writers hold native memory outside the heap
+    until they are collected, which adds up over hundreds of small files.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
