@@ -11,6 +11,7 @@ import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from ..runtime import ship
@@ -56,6 +57,17 @@ def shuffle_parts(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
 
 
+def whole_row(docs: DataFrame) -> Column:
+    """All columns of a row as one struct, ``row``, to be carried through a Python task."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+
+
+def schema_of(ddl: str, docs: DataFrame | None = None) -> T.StructType:
+    """A schema, with the struct of ``whole_row`` if ``docs`` is given."""
+    out = T.StructType.fromDDL(ddl)
+    return out if docs is None else T.StructType([*out.fields, T.StructField("row", docs.schema)])
+
+
 def crc_mod(column: str, modulus: int) -> Column:
     """crc32 of a column's text modulo ``modulus``; null for null."""
     return F.crc32(F.col(column).cast("string")) % modulus

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import chunks
-from .common import prepare
+from .common import prepare, schema_of, whole_row
 
 ITEM_BYTES = 2 << 20
 LANES = 4096
@@ -177,32 +177,36 @@ _FOUND = pa.schema([("uid", pa.int64()), ("id", pa.int64()), ("n_words", pa.int6
 _RESULT = pa.schema([("id", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("n_items", pa.int64()), ("items_sha256", pa.string()), ("items", pa.list_(pa.string()))])
 
 
-def find_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 10) -> DataFrame:
-    """(id_col, n_words, n_hit, n_items, items_sha256, contaminated, items) for each row of ``docs``."""
+def find_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 10, carry: bool = False) -> DataFrame:
+    """(id_col, n_words, n_hit, n_items, items_sha256, contaminated, items) for each row of ``docs``.
+
+    With ``carry``, also the whole input row as the struct ``row``.
+    """
     spark = docs.sparkSession
     prepare(spark)
     items = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text_col).alias("text")).where("item is not null and text is not null")
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_blocks = max(1, -(-int(size) // ITEM_BYTES))
-    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), *([whole_row(docs)] * carry))
+    shape = schema_of("id long, n_words long, n_hit long, n_items long, items_sha256 string, items array<string>", docs if carry else None)
     parts = []
     for b in range(n_blocks):
         block = items.where(F.pmod(F.xxhash64("item"), F.lit(n_blocks)) == b).collect()
         sent = spark.sparkContext.broadcast(PatternBlock([(r.item, r.text) for r in block], width))
-        parts.append(_search(rows, sent))
+        parts.append(_search(rows, sent, schema_of("uid long, id long, n_words long, runs binary, items array<string>", docs if carry else None)))
     if n_blocks == 1:
-        found = parts[0].mapInArrow(_finish, "id long, n_words long, n_hit long, n_items long, items_sha256 string, items array<string>")
+        found = parts[0].mapInArrow(_finish, shape)
     else:
         every = parts[0]
         for p in parts[1:]:
             every = every.unionByName(p)
-        merged = every.groupBy("uid", "id").agg(F.max("n_words").alias("n_words"), F.array_join(F.transform(F.collect_list("runs"), F.hex), "").alias("h"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
-        merged = merged.select("uid", "id", "n_words", F.unhex("h").alias("runs"), "items")
-        found = merged.mapInArrow(_finish, "id long, n_words long, n_hit long, n_items long, items_sha256 string, items array<string>")
-    return found.select(F.col("id").alias(id_col), "n_words", "n_hit", "n_items", "items_sha256", (F.col("n_hit") > 0).alias("contaminated"), "items")
+        merged = every.groupBy("uid", "id").agg(F.max("n_words").alias("n_words"), F.array_join(F.transform(F.collect_list("runs"), F.hex), "").alias("h"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"), *([F.first("row").alias("row")] * carry))
+        merged = merged.select("uid", "id", "n_words", F.unhex("h").alias("runs"), "items", *(["row"] * carry))
+        found = merged.mapInArrow(_finish, shape)
+    return found.select(F.col("id").alias(id_col), "n_words", "n_hit", "n_items", "items_sha256", (F.col("n_hit") > 0).alias("contaminated"), "items", *(["row"] * carry))
 
 
-def _search(rows: DataFrame, sent) -> DataFrame:
+def _search(rows: DataFrame, sent, shape) -> DataFrame:
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = []
@@ -210,9 +214,15 @@ def _search(rows: DataFrame, sent) -> DataFrame:
                 raw, off = chunk.data.tobytes(), chunk.offsets.tolist()
                 found += scan_chunk(sent.value, [raw[a:b] for a, b in zip(off, off[1:], strict=False)])
             runs = [np.array(r, dtype="<i8").tobytes() for _, r, _ in found]
-            yield pa.record_batch([batch.column("uid"), batch.column("id"), [n for n, _, _ in found], runs, [sorted(i) for _, _, i in found]], schema=_FOUND)
+            yield _with_row([batch.column("uid"), batch.column("id"), [n for n, _, _ in found], runs, [sorted(i) for _, _, i in found]], _FOUND, batch)
+
+    return rows.mapInArrow(scan, shape)
+
 
-    return rows.mapInArrow(scan, "uid long, id long, n_words long, runs binary, items array<string>")
+def _with_row(columns: list, schema: pa.Schema, batch: pa.RecordBatch) -> pa.RecordBatch:
+    if "row" in batch.schema.names:
+        return pa.record_batch([*columns, batch.column("row")], schema=schema.append(batch.schema.field("row")))
+    return pa.record_batch(columns, schema=schema)
 
 
 def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -220,4 +230,4 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hit = [_covered(np.frombuffer(r, dtype="<i8").reshape(-1, 2).tolist()) if r else 0 for r in batch.column("runs").to_pylist()]
         items = [sorted(i) for i in batch.column("items").to_pylist()]
         digest = [hashlib.sha256(",".join(i).encode()).hexdigest() for i in items]
-        yield pa.record_batch([batch.column("id"), batch.column("n_words"), hit, [len(i) for i in items], digest, items], schema=_RESULT)
+        yield _with_row([batch.column("id"), batch.column("n_words"), hit, [len(i) for i in items], digest, items], _RESULT, batch)

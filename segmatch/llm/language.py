@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import Chunk, chunks
-from .common import prepare
+from .common import prepare, schema_of, whole_row
 
 SAMPLE = 4000
 LANDMARKS = 96
@@ -155,8 +155,11 @@ def _per_lang():
     return Window.partitionBy("lang").orderBy("h")
 
 
-def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **bounds: int) -> DataFrame:
-    """(id_col, lang_pred, score) for each row of ``docs``; ``train`` marks the rows that may be learnt from."""
+def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", carry: bool = False, **bounds: int) -> DataFrame:
+    """(id_col, lang_pred, score) for each row of ``docs``; ``train`` marks the rows that may be learnt from.
+
+    With ``carry``, also the whole input row as the struct ``row``.
+    """
     spark = docs.sparkSession
     prepare(spark)
     sent = spark.sparkContext.broadcast(learn(docs, train, id_col, text_col, lang_col, **bounds))
@@ -177,7 +180,8 @@ def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: s
                 for i, text in enumerate(texts):
                     if not has_letter(text.as_py()):
                         label[i], score[i] = UNKNOWN, 0.0
-            yield pa.record_batch([batch.column("id"), pa.array(label, pa.string()), pa.array(score, pa.float64())], names=["id", "lang_pred", "score"])
+            columns = [batch.column("id"), pa.array(label, pa.string()), pa.array(score, pa.float64())]
+            yield pa.record_batch([*columns, *([batch.column("row")] if carry else [])], names=["id", "lang_pred", "score", *(["row"] * carry)])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(predict, "id long, lang_pred string, score double").withColumnRenamed("id", id_col)
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *([whole_row(docs)] * carry))
+    return rows.mapInArrow(predict, schema_of("id long, lang_pred string, score double", docs if carry else None)).withColumnRenamed("id", id_col)

@@ -39,9 +39,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .bytekit import mix64, shingle_sets
-from .common import prepare, shuffle_parts, stage
+from .common import prepare, shuffle_parts, stage, whole_row
 from .components import connected_components
 
 _U = np.uint64
@@ -420,6 +421,24 @@ def verified(pairs: DataFrame, texts: DataFrame, sim: Similarity, width: int) ->
 
 def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: tuple[int, int] = (80, 100)) -> DataFrame:
     """(id_col, n_shingles, component_id) for each row of ``docs``."""
+    placed = _placed(docs, id_col, text_col, width, similarity)
+    least = placed.groupBy("root").agg(F.min("id").alias("component_id"))
+    return placed.join(least, "root").select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: tuple[int, int] = (80, 100)) -> DataFrame:
+    """The rows of ``docs`` but for all but one, of the smallest id, of each group of similar ones; rows without words stay."""
+    placed = _placed(docs, id_col, text_col, width, similarity)
+    first = placed.where("n > 0").groupBy("root").agg(F.min(F.struct("doc", "th")).alias("f")).select("f.*", F.lit(True).alias("worded"))
+    empty = placed.where("n = 0").select("doc", "th", F.lit(False).alias("worded")).distinct()
+    keyed = docs.select(whole_row(docs), F.coalesce(F.col(id_col).cast("long"), F.lit(_LAST)).alias("doc"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("th"))
+    kept = keyed.join(first.unionByName(empty), ["doc", "th"])
+    again = F.row_number().over(Window.partitionBy("doc", "th").orderBy(F.lit(0)))
+    return kept.withColumn("again", again).where("not worded or again = 1").select("row.*")
+
+
+def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity: tuple[int, int]) -> DataFrame:
+    """(id, doc, th, n, root) of each row: its set's size and the smallest row number of its component."""
     spark = docs.sparkSession
     prepare(spark)
     sim = Similarity(*similarity)
@@ -456,8 +475,6 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     true = links.unionByName(first.where("ok").select("a", "b")).unionByName(second.where("ok").select("a", "b"))
     roots = connected_components(true)
 
-    placed = signed.select("id", "uid", "n", "sk").join(nodes, "sk", "left").join(roots, "node", "left")
+    placed = signed.select("id", "doc", "th", "uid", "n", "sk").join(nodes, "sk", "left").join(roots, "node", "left")
     placed = placed.withColumn("root", F.when(F.col("n") > 0, F.coalesce("root", "node")).otherwise(F.col("uid")))
-    placed = stage(placed.select("id", "n", "root"), "placed")
-    least = placed.groupBy("root").agg(F.min("id").alias("component_id"))
-    return placed.join(least, "root").select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+    return stage(placed.select("id", "doc", "th", "n", "root"), "placed")

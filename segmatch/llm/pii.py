@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import prepare
+from .common import prepare, schema_of, whole_row
 from .tagger import Tagger, classes
 
 KINDS = ("email", "ip", "card", "phone")
@@ -328,11 +328,12 @@ def learn(docs: DataFrame, id_col: str, text_col: str, train_docs: int = TRAIN_D
     return train([(r.text, [tuple(r.spans[i : i + 3]) for i in range(0, len(r.spans), 3)]) for r in got], [r.text for r in got if r.carrier])
 
 
-def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", redact: bool = False) -> DataFrame:
+def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", redact: bool = False, carry: bool = False) -> DataFrame:
     """(id_col, n_email, n_ip, n_card, n_phone, base_sha256, spans, redacted) for each row of ``docs``.
 
     Counts and ``spans`` are of all spans; ``redacted``, null unless asked for,
-    is the text with each span replaced by its kind in brackets.
+    is the text with each span replaced by its kind in brackets. With ``carry``,
+    also the whole input row as the struct ``row``.
     """
     spark = docs.sparkSession
     prepare(spark)
@@ -347,11 +348,12 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", re
             columns.append([hashlib.sha256(digest(base).encode()).hexdigest() for base, _ in found])
             columns.append([digest(every) for _, every in found])
             columns.append([replaced(t, every) for t, (_, every) in zip(texts, found, strict=True)] if redact else pa.nulls(len(texts), pa.string()))
-            yield pa.record_batch(columns, schema=_RESULT)
+            schema = _RESULT.append(batch.schema.field("row")) if carry else _RESULT
+            yield pa.record_batch([*columns, *([batch.column("row")] if carry else [])], schema=schema)
 
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *([whole_row(docs)] * carry))
     shape = ", ".join(["id long", *[f"n_{k} long" for k in KINDS], "base_sha256 string", "spans string", "redacted string"])
-    return rows.mapInArrow(find, shape).withColumnRenamed("id", id_col)
+    return rows.mapInArrow(find, schema_of(shape, docs if carry else None)).withColumnRenamed("id", id_col)
 
 
 def replaced(text: str, spans: list[Span]) -> str:
