@@ -12,6 +12,7 @@ One suffix array of a corpus fits no task, so strings are first dealt out:
    the smallest hash (the leftmost of these). Equal strings have equal anchors,
    so only strings of one anchor need be compared. Runs of consecutive strings
    with the same anchor make one record, a sixteenth of the bytes or so.
+   Whole texts that an earlier document has are set aside before, as copies.
 2. Records of one anchor meet in a task, without text. Anchors of one document
    alone are done with: nothing repeats there. An anchor found in two documents
    of a task's input sends one record on, so a passage that a third of all
@@ -39,14 +40,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import BYTE_CODE, Chunk, chunks, mix64, powers
-from .common import prepare
+from .common import prepare, stage
 
 WIDTH = 50
 GRAM = 20
 #: A task passes records on when it holds so many.
-FLUSH = 700_000
-#: Bytes of text for each bucket of anchors.
+FLUSH = 500_000
+#: Bytes of text for each bucket of anchors, and the fewest buckets.
 BUCKET_BYTES = 24 << 20
+BUCKETS = 64
 _U = np.uint64
 _LAST = (1 << 63) - 1
 
@@ -180,16 +182,30 @@ class Records:
         return out
 
 
-_TYPES = ("<u8", "<i8", "<i8", "<i4", "u1", "u1")
+def _planes(values: np.ndarray, size: int) -> bytes:
+    """The ``size`` low bytes of whole numbers, byte by byte, so that small numbers compress well."""
+    return np.ascontiguousarray(values.astype("<u8").view("u1").reshape(-1, 8)[:, :size].T).tobytes()
+
+
+def _from_planes(raw: bytes, at: int, n: int, size: int) -> np.ndarray:
+    wide = np.zeros((n, 8), "u1")
+    wide[:, :size] = np.frombuffer(raw, "u1", n * size, at).reshape(size, n).T
+    return wide.view("<u8")[:, 0]
 
 
 def _write(columns: list[np.ndarray]) -> bytes:
-    """Column after column; document keys once for each run of equal ones."""
+    """Column after column; document keys once for each run of equal ones, and starts as steps from the one before.
+
+    Of hashes six bytes are kept: they only bring strings together that are compared later.
+    """
     h, doc, text, first, number, flag = columns
     new = np.ones(len(h), bool)
-    new[1:] = (doc[1:] != doc[:-1]) | (text[1:] != text[:-1])
-    parts = [h.astype("<u8"), new.astype("u1"), doc[new].astype("<i8"), text[new].astype("<i8"), first.astype("<i4"), number.astype("u1"), flag.astype("u1")]
-    return np.int64(len(h)).tobytes() + b"".join(p.tobytes() for p in parts)
+    new[1:] = (doc[1:] != doc[:-1]) | (text[1:] != text[:-1]) | (first[1:] < first[:-1])
+    step = first.astype(np.int64)
+    step[1:] -= np.where(new[1:], 0, first[:-1])
+    step_doc = np.diff(doc[new], prepend=0)
+    parts = [_planes(h >> _U(16), 6), new.astype("u1").tobytes(), _planes(step_doc, 8), _planes(text[new], 4), _planes(step, 4), number.astype("u1").tobytes(), flag.astype("u1").tobytes()]
+    return np.int64(len(h)).tobytes() + b"".join(parts)
 
 
 def _load(raw: bytes) -> list[np.ndarray]:
@@ -202,11 +218,21 @@ def _load(raw: bytes) -> list[np.ndarray]:
         at += out.nbytes
         return out
 
-    h, new = take("<u8", n), take("u1", n)
+    h = _from_planes(raw, at, n, 6)
+    at += 6 * n
+    new = take("u1", n)
     run = np.cumsum(new) - 1
     docs = int(run[-1]) + 1 if n else 0
-    doc, text = take("<i8", docs), take("<i8", docs)
-    return [h, doc[run], text[run], take("<i4", n), take("u1", n), take("u1", n)]
+    doc = np.cumsum(_from_planes(raw, at, docs, 8).view(np.int64))
+    at += 8 * docs
+    text = _from_planes(raw, at, docs, 4).view(np.int64)
+    at += 4 * docs
+    step = _from_planes(raw, at, n, 4).astype(np.int64)
+    at += 4 * n
+    total = np.cumsum(step)
+    lead = np.flatnonzero(new)
+    first = total - (total[lead] - step[lead])[run] if n else total
+    return [h, doc[run], text[run], first.astype(np.int32), take("u1", n), take("u1", n)]
 
 
 def _bucket_of(h: np.ndarray, buckets: int) -> np.ndarray:
@@ -273,6 +299,7 @@ def _anchor_task(buckets: int, width: int):
     return run
 
 
+_ROWS = ["id", "doc", "th", "text"]
 _FOUND = "doc long, th long, recs binary"
 _PAIR = np.dtype([("h", "<u8"), ("first", "<i4"), ("number", "u1")])
 
@@ -365,7 +392,7 @@ def _passage_task(buckets: int, width: int):
                     column.append(value)
         left = np.flatnonzero(~later)
         for b, (hh, dd, tt, ff, nn, pp) in _by_bucket([h[left], doc[left], text[left], first[left], number[left], passages[left]], _bucket_of(h[left], buckets)):
-            body = b"".join(c.tobytes() for c in (np.int64(len(hh)), hh.astype("<u8"), dd.astype("<i8"), tt.astype("<i8"), ff.astype("<i4"), nn.astype("u1"), np.ascontiguousarray(pp)))
+            body = b"".join([np.int64(len(hh)).tobytes(), _planes(hh, 6), _planes(dd, 8), _planes(tt, 4), _planes(ff, 4), nn.astype("u1").tobytes(), np.ascontiguousarray(pp).tobytes()])
             for column, value in zip(out, (b, None, None, None, body), strict=True):
                 column.append(value)
         yield pa.record_batch([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "doc", "th", "marks", "body"])
@@ -398,11 +425,10 @@ def _mark(width: int):
     def read(body: bytes) -> list[np.ndarray]:
         n = int(np.frombuffer(body, "<i8", 1)[0])
         out, at = [], 8
-        for kind, each in (("<u8", 1), ("<i8", 1), ("<i8", 1), ("<i4", 1), ("u1", 1), ("u1", most)):
-            c = np.frombuffer(body, kind, n * each, at)
-            at += c.nbytes
-            out.append(c.reshape(n, most) if each > 1 else c)
-        return out
+        for size in (6, 8, 4, 4):
+            out.append(_from_planes(body, at, n, size).view(np.uint64 if size == 6 else np.int64))
+            at += size * n
+        return [*out, np.frombuffer(body, "u1", n, at), np.frombuffer(body, "u1", n * most, at + n).reshape(n, most)]
 
     def run(table: pa.Table) -> pa.Table:
         done = table.filter(pa.compute.is_valid(table["marks"])).select(["doc", "th", "marks"]).rename_columns(["doc", "th", "recs"])
@@ -465,15 +491,18 @@ def cut(data: np.ndarray, spans: np.ndarray) -> tuple[np.ndarray, int]:
     return data[~gone], runs
 
 
-def _finish(keep: bool):
+def _finish(keep: bool, width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[list] = [[], [], [], [], []]
-            for text, marks in zip(batch.column("text"), batch.column("marks"), strict=True):
+            for text, marks, copy in zip(batch.column("text"), batch.column("marks"), batch.column("copy"), strict=True):
                 buffer = text.as_buffer()
                 data = np.frombuffer(buffer, np.uint8) if buffer is not None and buffer.size else np.zeros(0, np.uint8)
                 parts = marks.as_py()
-                spans = np.frombuffer(b"".join(parts), _RANGE) if parts else np.zeros(0, _RANGE)
+                if copy.as_py() and len(data) >= width:
+                    spans = np.array([(0, len(data))], _RANGE)
+                else:
+                    spans = np.frombuffer(b"".join(parts), _RANGE) if parts else np.zeros(0, _RANGE)
                 left, runs = cut(data, spans)
                 raw = left.tobytes()
                 for column, value in zip(out, (len(data), len(data) - len(left), runs, hashlib.sha256(raw).hexdigest(), raw if keep else None), strict=True):
@@ -483,6 +512,13 @@ def _finish(keep: bool):
     return run
 
 
+def _copies(rows: DataFrame) -> DataFrame:
+    """(doc, th, copy): documents whose whole text an earlier one has."""
+    digests = stage(rows.select("doc", "th", F.unhex(F.sha2("text", 256)).alias("digest")), "digests")
+    groups = digests.groupBy("digest").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
+    return digests.join(groups, "digest").where("doc > first").select("doc", "th", F.lit(True).alias("copy")).distinct()
+
+
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, keep_text: bool = False) -> DataFrame:
     """(id_col, n_bytes, n_removed, n_spans, kept_sha256, kept) for each row of ``docs``.
 
@@ -491,13 +527,16 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spark = docs.sparkSession
     prepare(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    rows = rows.select("id", F.coalesce("id", F.lit(_LAST)).alias("doc"), F.xxhash64("text").alias("th"), "text")
+    rows = rows.select("id", F.coalesce("id", F.lit(_LAST)).alias("doc"), F.xxhash64("text").bitwiseAND(F.lit(0xFFFFFFFF)).alias("th"), "text")
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    buckets = max(8, int(total) // BUCKET_BYTES + 1)
-    dealt = rows.select("doc", "th", "text").mapInArrow(_anchor_task(buckets, width), _DEALT)
+    buckets = max(BUCKETS, int(total) // BUCKET_BYTES + 1)
+    copies = stage(_copies(rows), "copies")
+    # all three joins below take the same rows by the same key, so the texts are shuffled once
+    original = rows.join(copies.hint("merge"), ["doc", "th"], "left").where("copy is null").select(*_ROWS)
+    dealt = original.mapInArrow(_anchor_task(buckets, width), _DEALT)
     found = dealt.groupBy("bucket").applyInArrow(_repeated, _FOUND).groupBy("doc", "th").agg(F.collect_list("recs").alias("recs"))
-    passages = rows.select("doc", "th", "text").join(found.hint("merge"), ["doc", "th"]).mapInArrow(_passage_task(buckets, width), "bucket long, doc long, th long, marks binary, body binary")
+    passages = rows.join(found.hint("merge"), ["doc", "th"]).select(*_ROWS, "recs").mapInArrow(_passage_task(buckets, width), "bucket long, doc long, th long, marks binary, body binary")
     marks = passages.groupBy("bucket").applyInArrow(_mark(width), _FOUND).groupBy("doc", "th").agg(F.collect_list("recs").alias("marks"))
-    cutting = rows.join(marks.hint("merge"), ["doc", "th"], "left").select("id", "text", "marks")
-    done = cutting.mapInArrow(_finish(keep_text), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    cutting = rows.join(marks.hint("merge"), ["doc", "th"], "left").join(copies.hint("merge"), ["doc", "th"], "left").select(*_ROWS, "marks", "copy")
+    done = cutting.mapInArrow(_finish(keep_text, width), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     return done.withColumnRenamed("id", id_col)
