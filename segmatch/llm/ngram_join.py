@@ -11,12 +11,14 @@ a subset's list to its smallest member.
 Large sets are found by *scanning inverted lists*. Shingles are ordered with the
 corpus's most frequent ones last; of two sets that link, each has one of the
 other's shingles among its first ``s - o + 1``, so only these are listed. Members
-of a list that fit in size are compared by parity sketches (512 bits, of which
-two sets' difference is a lower bound of that of the sets), so hardly a pair is
+of a list that fit in size are compared by parity sketches (512 bits, more for larger sets; two
+sketches differ in no more bits than their sets in members), so hardly a pair is
 left that does not link. In each list the pairs that remain are reduced to a
-spanning forest; its edges are verified on the texts; where an edge fails, all
-pairs between the parts it leaves are verified. So no link between components is
-lost, and a list of near copies costs edges in number of its members.
+spanning forest, so a list of near copies costs edges in number of its members.
+The components of all forests hold every link; their texts meet, each once, in a
+task that verifies every pair not yet connected. Components too large for that
+are verified edge by edge, and where an edge fails, all pairs between the parts
+it leaves are. So no link between different components is lost.
 
 The boundary between small and large is where the sum of both costs over the
 histogram of set sizes is least; sets that small and large partners may both
@@ -56,7 +58,12 @@ LIST_COST = 12
 #: Largest size that may count as small.
 SMALL_MOST = 40
 VERIFY_TOGETHER = 256
+#: Components of pairs that may link are settled in one task up to so many nodes and bytes of text.
+TOGETHER = 4096
+TOGETHER_BYTES = 32 << 20
+#: List entries for each bucket, and the fewest buckets.
 BUCKET_POSTINGS = 1 << 20
+BUCKETS = 64
 
 
 class Similarity(NamedTuple):
@@ -82,6 +89,14 @@ class Similarity(NamedTuple):
         """Whether a set of size s links with equal sets only."""
         return all(self.overlap(s, t) > min(s, t) or (t == s and self.overlap(s, s) == s) for t in range(self.least(s), self.most(s) + 1))
 
+    def size_class(self, s: int) -> int:
+        """Sets up to a limit share a sketch size: the most that linked sets of that size may differ in fills a third of it."""
+        differ = 2 * s * (self.den - self.num) / (self.den + self.num)
+        k = 0
+        while differ > 0.3 * SKETCH_BITS * 4**k:
+            k += 1
+        return k
+
     def linked(self, common: int, s: int, t: int) -> bool:
         return self.den * common >= self.num * (s + t - common)
 
@@ -122,9 +137,21 @@ def subset_keys(hashes: np.ndarray, size: int) -> np.ndarray:
     return mix64((total[None, :] - gone) + np.array([size], np.uint64) * _U(0x9E3779B97F4A7C15))
 
 
-def sketch(hashes: np.ndarray) -> np.ndarray:
-    """Parity of the number of members in each of 512 cells."""
-    return np.packbits((np.bincount((hashes >> _U(9)).astype(np.int64) & (SKETCH_BITS - 1), minlength=SKETCH_BITS) & 1).astype(bool))
+def sketch(hashes: np.ndarray, size_class: int = 0) -> np.ndarray:
+    """Parity of the number of members in each of 512 cells, four times as many for each class."""
+    bits = SKETCH_BITS * 4**size_class
+    return np.packbits((np.bincount((hashes >> _U(9)).astype(np.int64) & (bits - 1), minlength=bits) & 1).astype(bool), bitorder="little")
+
+
+def fold(drawn: np.ndarray, size_class: int) -> np.ndarray:
+    """A sketch of a larger class as one of ``size_class``: cells that fall together add up."""
+    size = SKETCH_BITS // 8 * 4**size_class
+    return np.bitwise_xor.reduce(drawn.reshape(-1, size), axis=0)
+
+
+def classes_of(sim: Similarity, n: int) -> list[int]:
+    """The classes in which a set meets its partners: a pair meets in the class of its larger set."""
+    return list(range(sim.size_class(n), sim.size_class(sim.most(n)) + 1))
 
 
 def set_key(hashes: np.ndarray) -> bytes:
@@ -169,9 +196,9 @@ def _sign_task(sim: Similarity, width: int, frequent):
                 listed = drawn = whole = b""
                 if len(s) and key not in seen and not sim.alone(len(s)):
                     seen.add(key)
-                    late = np.isin(s, last) if len(last) else np.zeros(len(s), bool)
+                    late = last[np.minimum(np.searchsorted(last, s), len(last) - 1)] == s if len(last) else np.zeros(len(s), bool)
                     listed = np.concatenate([s[~late], s[late]])[: sim.prefix(len(s))].tobytes()
-                    drawn = sketch(s).tobytes()
+                    drawn = sketch(s, sim.size_class(sim.most(len(s)))).tobytes()
                     whole = s.tobytes() if len(s) <= SMALL_MOST else b""
                 for column, value in zip(out, (len(s), key, listed, drawn, whole), strict=True):
                     column.append(value)
@@ -234,20 +261,43 @@ def _subset_links(sim: Similarity):
 # ---- inverted lists -------------------------------------------------------------------------------------------------
 
 _ENTRY = np.dtype([("token", "<u8"), ("node", "<i8"), ("n", "<i4")])
-_DRAWN = np.dtype([("token", "<u8"), ("node", "<i8"), ("n", "<i4"), ("sketch", "u1", (SKETCH_BITS // 8,))])
+#: Buckets of a class have these low bits.
+_CLASS = 16
+
+
+def _class_buckets(buckets: int, size_class: int) -> int:
+    return max(16, buckets >> size_class)
 
 
-def _entry_task(buckets: int):
+def _class_bucket(token: np.ndarray, buckets: int, size_class: int) -> np.ndarray:
+    return (token % _U(_class_buckets(buckets, size_class))).astype(np.int64) * _CLASS + size_class
+
+
+def _split(bucket: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """Rows of each bucket."""
+    order = np.argsort(bucket, kind="stable")
+    cut = np.flatnonzero(np.diff(bucket[order])) + 1
+    for rows in np.split(order, cut) if len(order) else ():
+        yield int(bucket[rows[0]]), rows
+
+
+def _entry_task(sim: Similarity, buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            out: list[list] = [[], []]
             lists = [np.frombuffer(raw, "<u8") for raw in batch.column("prefix").to_pylist()]
-            size = [len(x) for x in lists]
-            if sum(size):
+            node, n = batch.column("node").to_numpy(), batch.column("n").to_numpy()
+            member = [classes_of(sim, int(x)) for x in n]
+            for k in sorted({c for m in member for c in m}):
+                rows = [i for i, m in enumerate(member) if k in m]
+                size = [len(lists[i]) for i in rows]
                 rec = np.zeros(sum(size), _ENTRY)
-                rec["token"] = np.concatenate(lists)
-                rec["node"] = np.repeat(batch.column("node").to_numpy(), size)
-                rec["n"] = np.repeat(batch.column("n").to_numpy(), size)
-                yield _rows_by_bucket(rec, rec["token"], buckets)
+                rec["token"] = np.concatenate([lists[i] for i in rows])
+                rec["node"], rec["n"] = np.repeat(node[rows], size), np.repeat(n[rows], size)
+                for b, at in _split(_class_bucket(rec["token"], buckets, k)):
+                    out[0].append(b)
+                    out[1].append(rec[at].tobytes())
+            yield pa.record_batch([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary())], names=["bucket", "raw"])
 
     return run
 
@@ -273,27 +323,56 @@ def _with_partner(sim: Similarity):
     return run
 
 
-def _draw_task(buckets: int):
+def _pack(token: np.ndarray, which: np.ndarray, node: np.ndarray, n: np.ndarray, drawn: np.ndarray) -> bytes:
+    """Entries (token, number of the node) and the nodes, each once, with their sketches."""
+    head = np.array([len(token), len(node)], "<i8")
+    return b"".join(x.tobytes() for x in (head, token.astype("<u8"), which.astype("<u4"), node.astype("<i8"), n.astype("<i4"), np.ascontiguousarray(drawn)))
+
+
+def _unpack(raw: bytes | memoryview, width: int) -> tuple[np.ndarray, ...]:
+    entries, nodes = np.frombuffer(raw, "<i8", 2).tolist()
+    out, at = [], 16
+    for kind, size in (("<u8", entries), ("<u4", entries), ("<i8", nodes), ("<i4", nodes), ("u1", nodes * width)):
+        out.append(np.frombuffer(raw, kind, size, at))
+        at += out[-1].nbytes
+    return *out[:4], out[4].reshape(nodes, width)
+
+
+def _draw_task(sim: Similarity, buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lists = [np.frombuffer(b"".join(parts), "<u8") for parts in batch.column("tokens").to_pylist()]
-            if not lists:
-                continue
-            size = [len(x) for x in lists]
-            rec = np.zeros(sum(size), _DRAWN)
-            rec["token"] = np.concatenate(lists)
-            rec["node"] = np.repeat(batch.column("node").to_numpy(), size)
-            rec["n"] = np.repeat(batch.column("n").to_numpy(), size)
-            rec["sketch"] = np.repeat(np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH_BITS // 8), size, axis=0)
-            yield _rows_by_bucket(rec, rec["token"], buckets)
+            out: list[list] = [[], []]
+            lists = [np.unique(np.frombuffer(b"".join(parts), "<u8")) for parts in batch.column("tokens").to_pylist()]
+            node, n = batch.column("node").to_numpy(), batch.column("n").to_numpy()
+            drawn = [np.frombuffer(x, "u1") for x in batch.column("sketch").to_pylist()]
+            member = [classes_of(sim, int(x)) for x in n]
+            for k in sorted({c for m in member for c in m}):
+                rows = np.array([i for i, m in enumerate(member) if k in m])
+                folded = np.array([fold(drawn[i], k) for i in rows])
+                token = np.concatenate([lists[i] for i in rows])
+                row = np.repeat(np.arange(len(rows)), [len(lists[i]) for i in rows])
+                for b, at in _split(_class_bucket(token, buckets, k)):
+                    used, which = np.unique(row[at], return_inverse=True)
+                    out[0].append(b)
+                    out[1].append(_pack(token[at], which, node[rows[used]], n[rows[used]], folded[used]))
+            yield pa.record_batch([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary())], names=["bucket", "raw"])
 
     return run
 
 
+def _width(bucket: int) -> int:
+    return SKETCH_BITS // 8 * 4 ** (bucket % _CLASS)
+
+
 def _gather(table: pa.Table) -> pa.Table:
-    rec = np.frombuffer(b"".join(table["raw"].to_pylist()), _DRAWN)
-    rec = rec[np.lexsort((rec["node"], rec["n"], rec["token"]))]
-    return pa.table([pa.array([table["bucket"][0].as_py()], pa.int64()), pa.array([rec.tobytes()], pa.binary())], names=["bucket", "raw"])
+    """All parts of a bucket as one, its lists in order."""
+    bucket = table["bucket"][0].as_py()
+    parts = [_unpack(raw, _width(bucket)) for raw in table["raw"].to_pylist()]
+    shift = np.cumsum([0, *[len(p[2]) for p in parts]])
+    token, node, n, drawn = (np.concatenate([p[c] for p in parts]) for c in (0, 2, 3, 4))
+    which = np.concatenate([p[1].astype(np.int64) + s for p, s in zip(parts, shift, strict=False)])
+    order = np.lexsort((node[which], n[which], token))
+    return pa.table([pa.array([bucket], pa.int64()), pa.array([_pack(token[order], which[order], node, n, drawn)], pa.binary())], names=["bucket", "raw"])
 
 
 def _near(sim: Similarity, n: np.ndarray, words: np.ndarray, i: int, others: np.ndarray) -> np.ndarray:
@@ -305,16 +384,18 @@ def _near(sim: Similarity, n: np.ndarray, words: np.ndarray, i: int, others: np.
     return others[fits]
 
 
-def _lists(rec: np.ndarray) -> Iterator[np.ndarray]:
-    """The lists of a bucket with their distinct nodes; lists of the same nodes once."""
-    cut = np.concatenate([[0], np.flatnonzero(rec["token"][1:] != rec["token"][:-1]) + 1, [len(rec)]])
+def _lists(bucket: int, raw) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Nodes, sizes and sketches (as words) of each list of a bucket; lists of the same nodes once."""
+    token, which, node, n, drawn = _unpack(raw, _width(bucket))
+    words = np.ascontiguousarray(drawn).view("<u8")
+    cut = np.concatenate([[0], np.flatnonzero(token[1:] != token[:-1]) + 1, [len(token)]])
     seen: set[bytes] = set()
     for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
         if b - a > 1:
-            who = rec["node"][a:b].tobytes()
-            if who not in seen:
-                seen.add(who)
-                yield rec[a:b]
+            rows = which[a:b]
+            if (key := rows.tobytes()) not in seen:
+                seen.add(key)
+                yield node[rows], n[rows].astype(np.int64), words[rows]
 
 
 def forest(sim: Similarity, n: np.ndarray, words: np.ndarray) -> list[tuple[int, int]]:
@@ -334,17 +415,12 @@ def forest(sim: Similarity, n: np.ndarray, words: np.ndarray) -> list[tuple[int,
     return edges
 
 
-def _columns(part: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return part["node"], part["n"].astype(np.int64), np.ascontiguousarray(part["sketch"]).view("<u8")
-
-
 def _forest_task(sim: Similarity):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for bucket, raw in zip(batch.column("bucket").to_pylist(), batch.column("raw"), strict=True):
                 found: set[tuple[int, int]] = set()
-                for part in _lists(np.frombuffer(raw.as_buffer(), _DRAWN)):
-                    node, n, words = _columns(part)
+                for node, n, words in _lists(bucket, raw.as_buffer()):
                     found.update((int(node[i]), int(node[j])) for i, j in forest(sim, n, words))
                 if found:
                     a, b = zip(*sorted(found), strict=True)
@@ -359,11 +435,10 @@ def _rest_task(sim: Similarity):
     def run(lists: pa.Table, failed: pa.Table) -> pa.Table:
         out: set[tuple[int, int]] = set()
         gone = set(zip(failed["a"].to_pylist(), failed["b"].to_pylist(), strict=True))
-        for raw in lists["raw"]:
+        for bucket, raw in zip(lists["bucket"].to_pylist(), lists["raw"], strict=True):
             if not gone:
                 break
-            for part in _lists(np.frombuffer(raw.as_buffer(), _DRAWN)):
-                node, n, words = _columns(part)
+            for node, n, words in _lists(bucket, raw.as_buffer()):
                 edges = forest(sim, n, words)
                 tree, whole = np.arange(len(n)), np.arange(len(n))
                 broken = set()
@@ -408,6 +483,33 @@ def _verify(sim: Similarity, width: int):
     return run
 
 
+def _settle(sim: Similarity, width: int):
+    """Links that connect what is linked among the texts of one component: (node, its smallest linked node)."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        names = table["node"].to_pylist()
+        rows = sorted(((len(x), names[i], x) for i, x in shingle_sets(table["text"], width)), key=lambda r: r[:2])
+        n = np.array([r[0] for r in rows], np.int64)
+        words = np.array([sketch(r[2], sim.size_class(int(n[-1]))) for r in rows]).view("<u8")
+        part = np.arange(len(rows))
+        for i in range(len(rows) - 1):
+            upto = int(np.searchsorted(n, sim.most(int(n[i])), side="right"))
+            others = np.arange(i + 1, upto)
+            others = others[part[others] != part[i]]
+            for j in _near(sim, n, words, i, others).tolist() if len(others) else ():
+                if part[j] != part[i] and sim.linked(len(np.intersect1d(rows[i][2], rows[j][2], assume_unique=True)), int(n[i]), int(n[j])):
+                    part[part == part[j]] = part[i]
+        least: dict[int, int] = {}
+        for p, r in zip(part.tolist(), rows, strict=True):
+            least[p] = min(least.get(p, r[1]), r[1])
+        out = [(r[1], least[p]) for p, r in zip(part.tolist(), rows, strict=True) if least[p] != r[1]]
+        a, b = zip(*out, strict=True) if out else ((), ())
+        return pa.table([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return run
+
+
 def verified(pairs: DataFrame, texts: DataFrame, sim: Similarity, width: int) -> DataFrame:
     """(a, b, ok) for distinct pairs (a, b) of nodes; ``texts``: (node, text)."""
     salt = F.pmod(F.xxhash64("b"), F.ceil(F.col("k") / VERIFY_TOGETHER))
@@ -452,27 +554,35 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity:
     histogram = {r.s: r["count"] for r in full.groupBy(F.least("n", F.lit(4 * SMALL_MOST)).alias("s")).count().collect()}
     bound = choose_boundary(sim, histogram)
     postings = sum(c * sim.prefix(s) for s, c in histogram.items() if s < 4 * SMALL_MOST) + int(full.where(F.col("n") >= 4 * SMALL_MOST).agg(F.sum(F.octet_length("prefix"))).first()[0] or 0) // 8
-    buckets = max(shuffle_parts(spark), postings // BUCKET_POSTINGS + 1)
+    buckets = max(BUCKETS, shuffle_parts(spark), postings // BUCKET_POSTINGS + 1)
 
     small = full.where(F.col("n") <= bound).select("node", "small").mapInArrow(_subset_task(sim, buckets), _DEALT)
     links = small.groupBy("bucket").applyInArrow(_subset_links(sim), _EDGE_SQL).select("a", "b").distinct()
 
     large = full.where(F.floor(F.col("n") * sim.den / sim.num) > bound)
-    entries = large.select("node", "n", "prefix").mapInArrow(_entry_task(buckets), _DEALT)
+    entries = large.select("node", "n", "prefix").mapInArrow(_entry_task(sim, buckets), _DEALT)
     kept = entries.groupBy("bucket").applyInArrow(_with_partner(sim), "node long, tokens binary").groupBy("node").agg(F.collect_list("tokens").alias("tokens"))
-    drawn = kept.join(large.select("node", "n", "sketch"), "node").mapInArrow(_draw_task(buckets), _DEALT)
+    drawn = kept.join(large.select("node", "n", "sketch"), "node").mapInArrow(_draw_task(sim, buckets), _DEALT)
     lists = stage(drawn.groupBy("bucket").applyInArrow(_gather, _DEALT), "lists")
     edges = stage(lists.mapInArrow(_forest_task(sim), _EDGE_SQL), "forest")
-    pairs = edges.select("a", "b").distinct()
-    active = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-    where = full.select("node", "doc", "th").join(active, "node")
-    one = rows.select("doc", "th", "text").join(where, ["doc", "th"]).select("node", "text").dropDuplicates(["node"])
+    pairs = stage(edges.select("a", "b").distinct(), "pairs")
+    # pairs that link lie in one component of the pairs that may link, and most of these are small
+    maybe = stage(connected_components(pairs), "maybe")
+    where = full.select("node", "doc", "th").join(maybe, "node")
+    one = rows.select("doc", "th", "text").join(where, ["doc", "th"]).select("root", "node", "text").dropDuplicates(["node"])
     texts = stage(one, "texts")
-    first = stage(verified(pairs, texts, sim, width), "verified")
-    failed = edges.join(first.where("not ok"), ["a", "b"]).select("bucket", "a", "b")
-    rest = lists.groupBy("bucket").cogroup(failed.groupBy("bucket")).applyInArrow(_rest_task(sim), _EDGE_SQL).select("a", "b").distinct()
-    second = verified(stage(rest, "rest"), texts, sim, width)
-    true = links.unionByName(first.where("ok").select("a", "b")).unionByName(second.where("ok").select("a", "b"))
+    size = texts.groupBy("root").agg(F.count("*").alias("k"), F.sum(F.octet_length("text")).alias("bytes"))
+    size = stage(size.withColumn("big", (F.col("k") > TOGETHER) | (F.col("bytes") > TOGETHER_BYTES)), "size")
+    settled = texts.join(size.where("not big").select("root"), "root").groupBy("root").applyInArrow(_settle(sim, width), "a long, b long")
+    true = links.unionByName(settled)
+    if size.where("big").limit(1).count():
+        big = texts.join(size.where("big").select("root"), "root").select("node", "text")
+        wide = pairs.join(big.select(F.col("node").alias("a")), "a")
+        first = stage(verified(wide, big, sim, width), "verified")
+        failed = edges.join(first.where("not ok"), ["a", "b"]).select("bucket", "a", "b")
+        rest = lists.groupBy("bucket").cogroup(failed.groupBy("bucket")).applyInArrow(_rest_task(sim), _EDGE_SQL).select("a", "b").distinct()
+        second = verified(stage(rest, "rest"), big, sim, width)
+        true = true.unionByName(first.where("ok").select("a", "b")).unionByName(second.where("ok").select("a", "b"))
     roots = connected_components(true)
 
     placed = signed.select("id", "doc", "th", "uid", "n", "sk").join(nodes, "sk", "left").join(roots, "node", "left")
