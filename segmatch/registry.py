@@ -41,3 +41,6 @@ for _k in (2, 3):
 for _k in (1, 3):
     _workload(f"w_zigzag_equal_{_k}", "w_zigzag_equal", k=_k)
 _workload("w_cold_snap_fused", "w_cold_snap", fused=True)
+
+
+from . import operator_queries  # noqa: E402, F401  registers its own
