@@ -7,8 +7,12 @@ costs a re-read, not a re-run of what came before.
 
 from __future__ import annotations
 
+import ctypes
+import inspect
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -17,7 +21,34 @@ from pyspark.sql.window import Window
 from ..runtime import ship
 
 #: Arrow batches hold at most so many rows, so that a run of long texts stays small in a Python worker.
-ROWS_PER_BATCH = 2000
+ROWS_PER_BATCH = 512
+
+
+def trimmed(f: Callable) -> Callable:
+    """A task function that gives freed memory back to the system when it ends: workers are used again by later stages."""
+
+    def give_back() -> None:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # another C library
+            pass
+
+    if inspect.isgeneratorfunction(f):
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            yield from f(batches)
+            give_back()
+
+        return run
+
+    def once(table: pa.Table) -> pa.Table:
+        try:
+            return f(table)
+        finally:
+            give_back()
+
+    return once
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -44,7 +44,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .bytekit import mix64, shingle_sets
-from .common import prepare, shuffle_parts, stage, whole_row
+from .common import prepare, shuffle_parts, stage, trimmed, whole_row
 from .components import connected_components
 
 _U = np.uint64
@@ -163,15 +163,22 @@ def set_key(hashes: np.ndarray) -> bytes:
 
 
 def _frequent_task(width: int):
+    def counted(sets: list[np.ndarray]) -> pa.RecordBatch:
+        value, count = np.unique(np.concatenate(sets), return_counts=True)
+        often = count >= max(8, FREQUENT_SHARE * len(sets))
+        return pa.record_batch([pa.array(value[often].view(np.int64)), pa.array(count[often].astype(np.int64))], names=["token", "n"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets: list[np.ndarray] = []
         for batch in batches:
-            sets = [s for _, s in shingle_sets(batch.column("text"), width)]
-            if sets:
-                value, count = np.unique(np.concatenate(sets), return_counts=True)
-                often = count >= max(8, FREQUENT_SHARE * len(sets))
-                yield pa.record_batch([pa.array(value[often].view(np.int64)), pa.array(count[often].astype(np.int64))], names=["token", "n"])
+            sets += [s for _, s in shingle_sets(batch.column("text"), width)]
+            if len(sets) >= 2000:
+                yield counted(sets)
+                sets = []
+        if sets:
+            yield counted(sets)
 
-    return run
+    return trimmed(run)
 
 
 def frequent_shingles(texts: DataFrame, width: int) -> np.ndarray:
@@ -188,9 +195,11 @@ _SIGNED_SQL = "id long, doc long, th long, n long, sk binary, prefix binary, ske
 def _sign_task(sim: Similarity, width: int, frequent):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last = frequent.value
+        seen: set[bytes] = set()
         for batch in batches:
             out: list[list] = [[], [], [], [], []]
-            seen: set[bytes] = set()
+            if len(seen) > 100_000:
+                seen = set()
             for _, s in shingle_sets(batch.column("text"), width):
                 key = set_key(s)
                 listed = drawn = whole = b""
@@ -205,7 +214,7 @@ def _sign_task(sim: Similarity, width: int, frequent):
             columns = [batch.column("id"), batch.column("doc"), batch.column("th"), *out]
             yield pa.record_batch([c if isinstance(c, pa.Array) else pa.array(c, f.type) for c, f in zip(columns, _SIGNED, strict=True)], schema=_SIGNED)
 
-    return run
+    return trimmed(run)
 
 
 # ---- small sets -----------------------------------------------------------------------------------------------------
@@ -299,7 +308,7 @@ def _entry_task(sim: Similarity, buckets: int):
                     out[1].append(rec[at].tobytes())
             yield pa.record_batch([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary())], names=["bucket", "raw"])
 
-    return run
+    return trimmed(run)
 
 
 def _with_partner(sim: Similarity):
@@ -320,7 +329,7 @@ def _with_partner(sim: Similarity):
         raw = np.ascontiguousarray(rec["token"]).tobytes()
         return pa.table([pa.array(rec["node"][new], pa.int64()), pa.array([raw[8 * a : 8 * b] for a, b in zip(cut[:-1], cut[1:], strict=True)], pa.binary())], names=["node", "tokens"])
 
-    return run
+    return trimmed(run)
 
 
 def _pack(token: np.ndarray, which: np.ndarray, node: np.ndarray, n: np.ndarray, drawn: np.ndarray) -> bytes:
@@ -357,7 +366,7 @@ def _draw_task(sim: Similarity, buckets: int):
                     out[1].append(_pack(token[at], which, node[rows[used]], n[rows[used]], folded[used]))
             yield pa.record_batch([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary())], names=["bucket", "raw"])
 
-    return run
+    return trimmed(run)
 
 
 def _width(bucket: int) -> int:
@@ -426,7 +435,7 @@ def _forest_task(sim: Similarity):
                     a, b = zip(*sorted(found), strict=True)
                     yield pa.record_batch([[bucket] * len(a), a, b], schema=_EDGE)
 
-    return run
+    return trimmed(run)
 
 
 def _rest_task(sim: Similarity):
@@ -548,7 +557,7 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity:
     rows = rows.select("id", F.coalesce("id", F.lit(_LAST)).alias("doc"), F.xxhash64("text").alias("th"), "text")
     frequent = spark.sparkContext.broadcast(frequent_shingles(rows, width))
     signed = stage(rows.select("id", "doc", "th", "text").mapInArrow(_sign_task(sim, width, frequent), _SIGNED_SQL).withColumn("uid", F.monotonically_increasing_id()), "signed")
-    # a node is the first row of its set; within a task's batch only that row has its lists, and the smallest uid is such a row
+    # a node is the first row of its set; in a task the first row of a set has its lists, and the smallest uid is such a row
     nodes = stage(signed.where("n > 0").groupBy("sk").agg(F.min("uid").alias("node")), "nodes")
     full = signed.where(F.octet_length("sketch") > 0).join(nodes.select(F.col("node").alias("uid")), "uid").withColumnRenamed("uid", "node")
     histogram = {r.s: r["count"] for r in full.groupBy(F.least("n", F.lit(4 * SMALL_MOST)).alias("s")).count().collect()}
@@ -563,7 +572,7 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity:
     entries = large.select("node", "n", "prefix").mapInArrow(_entry_task(sim, buckets), _DEALT)
     kept = entries.groupBy("bucket").applyInArrow(_with_partner(sim), "node long, tokens binary").groupBy("node").agg(F.collect_list("tokens").alias("tokens"))
     drawn = kept.join(large.select("node", "n", "sketch"), "node").mapInArrow(_draw_task(sim, buckets), _DEALT)
-    lists = stage(drawn.groupBy("bucket").applyInArrow(_gather, _DEALT), "lists")
+    lists = stage(drawn.groupBy("bucket").applyInArrow(trimmed(_gather), _DEALT), "lists")
     edges = stage(lists.mapInArrow(_forest_task(sim), _EDGE_SQL), "forest")
     pairs = stage(edges.select("a", "b").distinct(), "pairs")
     # pairs that link lie in one component of the pairs that may link, and most of these are small

@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import BYTE_CODE, Chunk, chunks, mix64, powers
-from .common import prepare, stage
+from .common import prepare, stage, trimmed
 
 WIDTH = 50
 GRAM = 20
@@ -296,7 +296,7 @@ def _anchor_task(buckets: int, width: int):
         if records.size:
             yield from _deal(records, buckets, turn + 1)
 
-    return run
+    return trimmed(run)
 
 
 _ROWS = ["id", "doc", "th", "text"]
@@ -416,7 +416,7 @@ def _passage_task(buckets: int, width: int):
         if size:
             yield from deal(raws, keys, recs)
 
-    return run
+    return trimmed(run)
 
 
 def _mark(width: int):
@@ -473,7 +473,7 @@ def _mark(width: int):
         found = _by_document(doc[rows], text[rows], spans)
         return pa.concat_tables([done.cast(found.schema), found])
 
-    return run
+    return trimmed(run)
 
 
 _RESULT = pa.schema([("id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string()), ("kept", pa.binary())])
@@ -534,7 +534,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     # all three joins below take the same rows by the same key, so the texts are shuffled once
     original = rows.join(copies.hint("merge"), ["doc", "th"], "left").where("copy is null").select(*_ROWS)
     dealt = original.mapInArrow(_anchor_task(buckets, width), _DEALT)
-    found = dealt.groupBy("bucket").applyInArrow(_repeated, _FOUND).groupBy("doc", "th").agg(F.collect_list("recs").alias("recs"))
+    found = dealt.groupBy("bucket").applyInArrow(trimmed(_repeated), _FOUND).groupBy("doc", "th").agg(F.collect_list("recs").alias("recs"))
     passages = rows.join(found.hint("merge"), ["doc", "th"]).select(*_ROWS, "recs").mapInArrow(_passage_task(buckets, width), "bucket long, doc long, th long, marks binary, body binary")
     marks = passages.groupBy("bucket").applyInArrow(_mark(width), _FOUND).groupBy("doc", "th").agg(F.collect_list("recs").alias("marks"))
     cutting = rows.join(marks.hint("merge"), ["doc", "th"], "left").join(copies.hint("merge"), ["doc", "th"], "left").select(*_ROWS, "marks", "copy")
