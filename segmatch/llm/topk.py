@@ -170,9 +170,10 @@ def top_k(vectors: DataFrame, is_query, id_col: str = "vec_id", vec_col: str = "
     number = F.monotonically_increasing_id()
     blocks = stage(rows.select("id", "v").mapInArrow(_pack(BLOCK_ROWS), _PACKED).withColumn("cb", number), "blocks")
     queries = stage(rows.where("q").select("id", "v").mapInArrow(_pack(QUERY_ROWS), _PACKED).withColumn("qb", number), "queries")
-    cb, qb = (t.select(c) for t, c in ((blocks, "cb"), (queries, "qb")))
-    # the grid: block numbers only; payloads are joined to its cells
-    grid = qb.withColumn("_", F.lit(0)).join(cb.withColumn("_", F.lit(0)), "_").drop("_")
+    # the grid is of block numbers only, one for each 2**14 vectors or 2**10 queries; payloads are joined to its cells
+    numbered = queries.select("qb", (F.row_number().over(Window.orderBy("qb")) - 1).alias("qn"))
+    n = numbered.count()
+    grid = blocks.select("cb").withColumn("qn", F.explode(F.sequence(F.lit(0), F.lit(max(0, n - 1))))).join(numbered, "qn").drop("qn")
     cells = grid.join(queries.select("qb", *[F.col(c).alias(f"q{c}") for c in ("ids", "m", "d")]), "qb").join(blocks, "cb")
     found = cells.groupBy("qb", "cb").applyInArrow(_cell(k), "query_id long, vec_id long, score long")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
