@@ -237,7 +237,13 @@ def _nested_rep(node: Node, inside: bool = False) -> bool:
     return (node.kind == "rep" and inside) or any(_nested_rep(k, inside or node.kind == "rep") for k in node.kids)
 
 
+def _nullable(node: Node) -> bool:
+    return node.nullable or any(_nullable(k) for k in node.kids)
+
+
 def run_automaton(block: Block, tree: Node, kind: str, share: bool = True) -> tuple[list[tuple[int, int]], Counter]:
+    if _nullable(tree):
+        raise Unsupported("points that may match no row")
     runs = Runs(block, share)
     out: set[tuple[int, int]] = set()
     for i in range(block.size):

@@ -184,6 +184,14 @@ class Kernel:
         left, right = plan.kids
         gap = 1 if left.node.points_only and right.node.points_only else 0
         ls, rs = self._sides(space)
+        if gap and (left.node.nullable or right.node.nullable):
+            # a side that may match no row leaves the other side's segments as they are
+            a, b = self.run(left, replace(ls, ends=None)), self.run(right, replace(rs, starts=None))
+            parts = [self._join(plan.node, a, b, gap, space)]
+            parts += [p for p, other in ((a, right), (b, left)) if other.node.nullable]
+            out = Segs(np.concatenate([p.i for p in parts]), np.concatenate([p.j for p in parts]))
+            ok = self._inside(out.i, out.j, (*plan.node.windows, *plan.node.within)) & self._allowed(out.i, out.j, space)
+            return self._distinct(out.at(np.flatnonzero(ok)))
         if plan.op == "chain_probe_right":
             a = self.run(left, ls)
             b = self.run(right, replace(rs, starts=_mask(self.b.size, a.j + gap)))
@@ -343,9 +351,11 @@ class Kernel:
         bound = (*node.windows, *node.within)
         caps = tuple(Window(0, w.hi, w.kind) for w in bound if w.hi is not None)
         found: list[Segs] = []
-        if node.lo == 0:
+        if child.node.nullable:
+            node = replace(node, lo=min(node.lo, 1))
+        if node.lo == 0 and not gap:
             k = np.arange(self.b.size)
-            found.append(Segs(k, k if not gap else k - 1))
+            found.append(Segs(k, k))
         layer, times, seen = base, 1, _none()
         relaxed = replace(node, windows=caps, within=())
         while len(layer):
@@ -364,7 +374,6 @@ class Kernel:
             layer = self._distinct(self._join(relaxed, Segs(layer.i, layer.j), base, gap, ALL))
             times += 1
         out = Segs(np.concatenate([f.i for f in found]) if found else np.zeros(0, np.int64), np.concatenate([f.j for f in found]) if found else np.zeros(0, np.int64))
-        out = out.at(np.flatnonzero(out.j >= out.i))
         ok = np.flatnonzero(self._inside(out.i, out.j, bound) & self._allowed(out.i, out.j, space))
         return self._distinct(out.at(ok))
 

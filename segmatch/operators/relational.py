@@ -301,6 +301,8 @@ class Relational:
             return self._gap(plan, space)
         left, right = plan.kids
         shift = 1 if left.node.points_only and right.node.points_only else 0
+        if shift and (left.node.nullable or right.node.nullable):
+            raise NotImplementedError("points that may match no row: use the array executor")
         ls, rs = self._sides(space)
         if plan.op == "chain_probe_right":
             a = self.run(left, ls)

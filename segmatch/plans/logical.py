@@ -33,6 +33,15 @@ class Node:
     def points_only(self) -> bool:
         return self.point if self.kind == "leaf" else all(k.points_only for k in self.kids)
 
+    @property
+    def nullable(self) -> bool:
+        """Whether a pattern of points may match no row at all."""
+        if not self.points_only or self.kind in ("leaf", "neg"):
+            return False
+        if self.kind == "rep":
+            return self.lo == 0 or self.kids[0].nullable
+        return (any if self.kind == "either" else all)(k.nullable for k in self.kids)
+
     @property
     def always(self) -> bool:
         """A leaf that any segment meets."""
