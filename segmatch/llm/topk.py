@@ -140,21 +140,22 @@ _PACKED = "ids binary, m binary, d int"
 
 
 def _cell(k: int):
-    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())])
+    schema = pa.schema([("query", pa.int64()), ("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())])
 
     def run(table: pa.Table) -> pa.Table:
-        out: list[list[int]] = [[], [], []]
+        out: list[list[int]] = [[], [], [], []]
         for row in table.to_pylist():
             ids, vectors = _read(row)
             queries, wanted = _read({c: row[f"q{c}"] for c in ("ids", "m", "d")})
             d = max(vectors.shape[1], wanted.shape[1])
             vectors, wanted = (np.pad(x, ((0, 0), (0, d - x.shape[1]))) for x in (vectors, wanted))
             index = ImpactIndex(ids, vectors)
-            for own, q in zip(queries.tolist(), wanted, strict=True):
+            for at, (own, q) in enumerate(zip(queries.tolist(), wanted, strict=True)):
                 found, scores = index.search(q, own, k)
-                out[0] += [own] * len(found)
-                out[1] += found.tolist()
-                out[2] += scores.tolist()
+                out[0] += [row["qb"] * QUERY_ROWS + at] * len(found)
+                out[1] += [own] * len(found)
+                out[2] += found.tolist()
+                out[3] += scores.tolist()
         return pa.table(out, schema=schema)
 
     return run
@@ -175,6 +176,6 @@ def top_k(vectors: DataFrame, is_query, id_col: str = "vec_id", vec_col: str = "
     n = numbered.count()
     grid = blocks.select("cb").withColumn("qn", F.explode(F.sequence(F.lit(0), F.lit(max(0, n - 1))))).join(numbered, "qn").drop("qn")
     cells = grid.join(queries.select("qb", *[F.col(c).alias(f"q{c}") for c in ("ids", "m", "d")]), "qb").join(blocks, "cb")
-    found = cells.groupBy("qb", "cb").applyInArrow(_cell(k), "query_id long, vec_id long, score long")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    found = cells.groupBy("qb", "cb").applyInArrow(_cell(k), "query long, query_id long, vec_id long, score long")
+    rank = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
