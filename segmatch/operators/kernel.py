@@ -134,18 +134,22 @@ class Kernel:
         return Segs(i[order], j[order])
 
     def _time_key(self) -> tuple[np.ndarray, np.ndarray]:
-        def make() -> tuple[np.ndarray, np.ndarray]:
+        t = self._times()[0]
+        return t, self.b.once("time key", lambda: self._keyed(self.b.first, t))
+
+    def _times(self) -> tuple[np.ndarray, int, int]:
+        def make() -> tuple[np.ndarray, int, int]:
             t = self.b.columns["t"].astype(np.int64)
             low, high = (int(t.min()), int(t.max())) if len(t) else (0, 0)
-            self._low, self._span = low, high - low + 2
-            return t, self._keyed(self.b.first, t)
+            return t, low, high - low + 2
 
-        return self.b.once("time", make)
+        return self.b.once("times", make)
 
     def _keyed(self, base: np.ndarray, t: np.ndarray) -> np.ndarray:
         # series are numbered by their first row, so keys rise along the block
+        _, low, span = self._times()
         number = self.b.once("number", lambda: np.cumsum(np.arange(self.b.size) == self.b.first))[base]
-        return number * self._span + np.clip(t - self._low, -1, self._span - 1)
+        return number * span + np.clip(t - low, -1, span - 1)
 
     def _time_ends(self, starts: np.ndarray, w: Window) -> tuple[np.ndarray, np.ndarray]:
         t, key = self._time_key()

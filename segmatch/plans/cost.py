@@ -142,6 +142,11 @@ class Costs:
     def card_in(self, node: Node, a: float, b: float) -> float:
         return a * b * self.window(node, a, b)
 
+    def probes(self, node: Node, a: float, b: float) -> float:
+        """Different segments of a node: those of chains come in many ways each, but are probed once."""
+        rows = self.card(node, a, b)
+        return expected_distinct(rows, self.card_in(node, a, b)) if _has_chain(node) else rows
+
     def _card(self, node: Node, a: float, b: float) -> float:
         s = self.s
         m = junction_size(a, b, s.n)
@@ -189,7 +194,10 @@ class Costs:
             agg = REGISTRY[c.name]
             shape = (agg.build_shape, agg.lookup_shape, agg.direct_shape)[how]
             weight = self.s.aggregates.get(c.name, _DEFAULT_AGGREGATE)[how]
-            total += weight * {"constant": 1.0, "linear": size, "quadratic": size * size}[shape]
+            # an index of all pairs of rows is only built as far as the window reaches
+            hi = self.s.steps(node).hi
+            other = min(size, hi + 1) if how == 0 and hi is not None else size
+            total += weight * {"constant": 1.0, "linear": size, "quadratic": size * other}[shape]
         return total
 
     def mean_rows(self, node: Node) -> float:

@@ -140,9 +140,10 @@ class Optimizer:
             yield self._made("both_merge", node, (l, r), w["both_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b)
         if self.choice.probe:
             sel = max(c.window(node, 1, 1), 1e-9)
-            yield self._made("both_probe_right", node, (l, probed := self.best(right, 1, 1)), w["both_probe_right"] * (l.rows + out) + l.cost + l.rows * probed.cost / sel, a, b)
+            rows_l, rows_r = c.probes(left, a, b), c.probes(right, a, b)
+            yield self._made("both_probe_right", node, (l, probed := self.best(right, 1, 1)), w["both_probe_right"] * (rows_l + out) + l.cost + rows_l * probed.cost / sel, a, b)
             if not crossed:
-                yield self._made("both_probe_left", node, (probed := self.best(left, 1, 1), r), w["both_probe_left"] * (r.rows + out) + r.cost + r.rows * probed.cost / sel, a, b)
+                yield self._made("both_probe_left", node, (probed := self.best(left, 1, 1), r), w["both_probe_left"] * (rows_r + out) + r.cost + rows_r * probed.cost / sel, a, b)
 
 
 def scan_ops(node: Node, share: bool = True) -> list[str]:
@@ -251,6 +252,7 @@ def estimate(plan: Plan, stats: Stats, a: float | None = None, b: float | None =
         rows_l, rows_r, sel = c.card(l.node, a, b), c.card(r.node, a, b), max(c.window(node, 1, 1), 1e-9)
         if p.op == "both_merge":
             return w[p.op] * (rows_l + rows_r + out) + of(l, a, b) + of(r, a, b) + extra
+        rows_l, rows_r = c.probes(l.node, a, b), c.probes(r.node, a, b)
         if p.op == "both_probe_right":
             return w[p.op] * (rows_l + out) + of(l, a, b) + rows_l * of(r, 1, 1) / sel + extra
         return w[p.op] * (rows_r + out) + of(r, a, b) + rows_r * of(l, 1, 1) / sel + extra
