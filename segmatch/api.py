@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from dataclasses import replace as _replace
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -53,7 +51,6 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
     names = tree.names()
     wanted = set(names) if with_bindings else {v for v in names if query.measures and any(v in str(e) for e in query.measures.values())} | {v for s in query.subsets.values() for v in s if query.measures}
     keep = needed_bindings(tree, wanted)
-    spacing = stats.spacing if stats else None
     far = reach(tree)
     if far is None and tree.bound("time").hi is not None:
         far = _time_reach(series, by, tree.bound("time").hi)
@@ -65,9 +62,7 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
     def search(table: pa.Table) -> pa.Table:
         return search_block(table, by, chosen, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [])
 
-    del spacing
-    out = dealt(series, list(by), far, ahead, chunk).mapInArrow(run_blocks(search, list(by)), schema)
-    return out
+    return dealt(series, list(by), far, ahead, chunk).mapInArrow(run_blocks(search, list(by)), schema)
 
 
 def _schema(series: DataFrame, by: tuple[str, ...], query: Query, binds: list[str]) -> T.StructType:
@@ -135,7 +130,3 @@ def explain(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",
 def count_candidates(span: tuple[int, int], inner: tuple[int, int], n: int) -> int:
     """Number of placements of an inner stretch in an outer one, both by steps, in a series of n rows."""
     return sum((n - w) * sum(w - v + 1 for v in range(inner[0], inner[1] + 1)) for w in range(span[0], span[1] + 1))
-
-
-def with_window(node: Node, *windows) -> Node:
-    return _replace(node, windows=(*node.windows, *windows))
