@@ -1,4 +1,4 @@
-"""Registered queries of single operators, aggregates, rewrites and rule plans, on small series."""
+"""Registered queries of single operators, aggregates, rewrites and rule plans, on all series of a table."""
 
 from __future__ import annotations
 
@@ -235,11 +235,9 @@ add("agg_user", _user, f"WITH {_s()} SELECT p.key, p.i, q.i AS j FROM s AS p JOI
 
 # ---- rewrites and plans: the same matches
 
-SMALL = "key < 10"
 
-
-def _few(spark: SparkSession, sf_dir: str, name: str = "walk_supp") -> DataFrame:
-    return series(spark, sf_dir, name).where(SMALL)
+def _supp(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return series(spark, sf_dir, "walk_supp")
 
 
 def _unrewritten(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -249,25 +247,25 @@ def _unrewritten(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     query = wl.w_rebound()
     tree = build(query)
-    return find(series(spark, sf_dir, V).where(SMALL), query, plan=rule_plan(tree), chunk=1 << 20)
+    return find(series(spark, sf_dir, V), query, plan=rule_plan(tree), chunk=1 << 20)
 
 
-add("rw_embed", lambda s, d: _unrewritten(s, d), o.REBOUND.replace(o.sums(V), o.sums(V, SMALL)))
+add("rw_embed", lambda s, d: _unrewritten(s, d), o.REBOUND)
 add("rw_push", kernel(wl.w_rebound), o.REBOUND)
 add("seg_chunked", kernel(wl.w_vee, "walk_supp", chunk=64), o.vee())
 for _order in ("left", "right"):
     for _binary in ("merge", "probe"):
-        add(f"rule_{_binary}_{_order}", lambda s, d, p=f"{_binary}_{_order}": find(_few(s, d), wl.w_vee(), plan=p), o.vee(SMALL))
+        add(f"rule_{_binary}_{_order}", lambda s, d, p=f"{_binary}_{_order}": find(_supp(s, d), wl.w_vee(), plan=p), o.vee())
         for _pnot in ("", "_pnot"):
-            add(f"rule_sell_{_binary}_{_order}{_pnot}", lambda s, d, p=f"{_binary}_{_order}{_pnot}": find(_few(s, d), wl.w_limit_sell(), plan=p), o.limit_sell(SMALL))
-add("base_batch", lambda s, d: find(_few(s, d), wl.w_vee(), plan="batch"), o.vee(SMALL))
-add("base_no_sharing", lambda s, d: find(_few(s, d), wl.w_vee(), plan="batch", share=False), o.vee(SMALL))
+            add(f"rule_sell_{_binary}_{_order}{_pnot}", lambda s, d, p=f"{_binary}_{_order}{_pnot}": find(_supp(s, d), wl.w_limit_sell(), plan=p), o.limit_sell())
+add("base_batch", lambda s, d: find(_supp(s, d), wl.w_vee(), plan="batch"), o.vee())
+add("base_no_sharing", lambda s, d: find(_supp(s, d), wl.w_vee(), plan="batch", share=False), o.vee())
 for _w in (5, 10, 20, 40):
-    add(f"micro_leaf_eval_{_w}", lambda s, d, w=_w: find(_few(s, d), one(lambda x: wl.fit(x) <= -0.7, 1, w)(), share=False), f"WITH {o.sums('walk_supp', SMALL)}, {o.segs('g', 1, _w)} SELECT key, i, j FROM g WHERE r2 <= -0.7")
-    add(f"micro_leaf_index_{_w}", lambda s, d, w=_w: find(_few(s, d), one(lambda x: wl.fit(x) <= -0.7, 1, w)(), plan="merge_left"), f"WITH {o.sums('walk_supp', SMALL)}, {o.segs('g', 1, _w)} SELECT key, i, j FROM g WHERE r2 <= -0.7")
+    add(f"micro_leaf_eval_{_w}", lambda s, d, w=_w: find(_supp(s, d), one(lambda x: wl.fit(x) <= -0.7, 1, w)(), share=False), f"WITH {o.sums('walk_supp')}, {o.segs('g', 1, _w)} SELECT key, i, j FROM g WHERE r2 <= -0.7")
+    add(f"micro_leaf_index_{_w}", lambda s, d, w=_w: find(_supp(s, d), one(lambda x: wl.fit(x) <= -0.7, 1, w)(), plan="merge_left"), f"WITH {o.sums('walk_supp')}, {o.segs('g', 1, _w)} SELECT key, i, j FROM g WHERE r2 <= -0.7")
 for _a in (0.1, 0.3, 0.5, 0.7, 0.9):
     for _p in ("merge_left", "probe_left", "probe_right"):
-        add(f"micro_chain_{_p}_{int(_a * 10)}", lambda s, d, a=_a, p=_p: find(_few(s, d), wl.w_vee(fall=-a, rise=a, leg=4, span=20), plan=p), f"WITH {o.sums('walk_supp', SMALL)}, {o.segs('g', 4, 16)} SELECT DISTINCT d.key, d.i, u.j FROM g AS d JOIN g AS u ON d.key = u.key AND d.j = u.i WHERE d.r2 <= -{_a} AND u.r2 >= {_a} AND u.j - d.i <= 20")
+        add(f"micro_chain_{_p}_{int(_a * 10)}", lambda s, d, a=_a, p=_p: find(_supp(s, d), wl.w_vee(fall=-a, rise=a, leg=4, span=20), plan=p), f"WITH {o.sums('walk_supp')}, {o.segs('g', 4, 16)} SELECT DISTINCT d.key, d.i, u.j FROM g AS d JOIN g AS u ON d.key = u.key AND d.j = u.i WHERE d.r2 <= -{_a} AND u.r2 >= {_a} AND u.j - d.i <= 20")
 
 
 def _no_drop(w: int) -> Query:
@@ -276,7 +274,7 @@ def _no_drop(w: int) -> Query:
 
 for _w in (5, 10, 20, 40):
     for _p in ("merge_left", "merge_left_pnot"):
-        add(f"micro_not_{'probe' if 'pnot' in _p else 'mat'}_{_w}", lambda s, d, w=_w, p=_p: find(_few(s, d), _no_drop(w), plan=p), f"WITH {_s(SMALL, 'walk_supp')} SELECT p.key, p.i, q.i AS j FROM s AS p JOIN s AS q ON p.key = q.key AND q.i BETWEEN p.i + 1 AND p.i + {_w} JOIN s AS m ON m.key = p.key AND m.i BETWEEN p.i AND q.i GROUP BY p.key, p.i, q.i HAVING NOT bool_or(p.v > 0 AND m.v / p.v < 0.95)")
+        add(f"micro_not_{'probe' if 'pnot' in _p else 'mat'}_{_w}", lambda s, d, w=_w, p=_p: find(_supp(s, d), _no_drop(w), plan=p), f"WITH {_s(source='walk_supp')} SELECT p.key, p.i, q.i AS j FROM s AS p JOIN s AS q ON p.key = q.key AND q.i BETWEEN p.i + 1 AND p.i + {_w} JOIN s AS m ON m.key = p.key AND m.i BETWEEN p.i AND q.i GROUP BY p.key, p.i, q.i HAVING NOT bool_or(p.v > 0 AND m.v / p.v < 0.95)")
 
 
 def chosen(query: Query, stats: Stats) -> list[str]:
