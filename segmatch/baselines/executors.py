@@ -296,5 +296,6 @@ def compare(series: DataFrame, query: Query, kind: str, by: tuple[str, ...] = ("
         place = block.columns["i"]
         return pa.table([*[table[c].take(pa.array(i)) for c in by], place[i], place[j]], names=[*by, "i", "j"])
 
-    # these work on whole series, as they know no chunks
-    return dealt(series, list(by), None).mapInArrow(run_blocks(search, list(by)), _schema(series, by, query.with_pattern(query.pattern, measures={}), []))
+    # these work on whole series, as they know no chunks, and take long over few bytes
+    tasks = int(series.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return dealt(series, list(by), None, tasks=tasks).mapInArrow(run_blocks(search, list(by)), _schema(series, by, query.with_pattern(query.pattern, measures={}), []))

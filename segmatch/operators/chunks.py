@@ -28,9 +28,9 @@ def cut(series: DataFrame, reach: int | None, context: int = 0, size: int = CHUN
     return series.withColumn("chunk", F.explode(F.sequence(least, most)))
 
 
-def dealt(series: DataFrame, by: list[str], reach: int | None, context: int = 0, size: int = CHUNK) -> DataFrame:
-    """Chunks of all series, each whole in a partition and ordered."""
-    return cut(series, reach, context, size).repartition(*by, "chunk").sortWithinPartitions(*by, "chunk", "i")
+def dealt(series: DataFrame, by: list[str], reach: int | None, context: int = 0, size: int = CHUNK, tasks: int | None = None) -> DataFrame:
+    """Chunks of all series, each whole in a partition and ordered; ``tasks``: so many partitions, however few the bytes."""
+    return cut(series, reach, context, size).repartition(*([tasks] if tasks else []), *by, "chunk").sortWithinPartitions(*by, "chunk", "i")
 
 
 def blocks(batches: Iterator[pa.RecordBatch], by: list[str], rows: int = BLOCK_ROWS) -> Iterator[pa.Table]:
