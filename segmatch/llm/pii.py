@@ -9,7 +9,10 @@ over the whole text that pass the kind's check. To these the tagger adds spans:
    The sample is bounded by ``TRAIN_DOCS`` and ``TRAIN_WINDOWS``.
 2. A personal span has a digit or an @ sign, so the text within ``REACH``
    characters of any of these is covered, for every document as a whole, by
-   windows of ``WINDOW`` characters that overlap by half; each is decoded.
+   windows of ``WINDOW`` characters, one each ``STEP``; each is decoded. No span
+   of numbers that passes its check is longer than two windows share. An address
+   may be of any length: every stretch that can hold one has a window of its own
+   that reaches beyond both its ends.
 3. The spans of all windows of a document are reconciled together: spans cut off
    by a window's edge are left to its neighbour; equal spans are counted; among
    overlapping ones the most often found wins, then the longer, then the earlier;
@@ -39,6 +42,7 @@ from .tagger import Tagger, classes
 KINDS = ("email", "ip", "card", "phone")
 WINDOW = 64
 REACH = 16
+STEP = 16
 TRAIN_DOCS = 2000
 TRAIN_WINDOWS = 2400
 BATCH = 1024
@@ -53,6 +57,8 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _TRIGGER = re.compile(r"[@0-9]")
+#: Every span that has the shape of an address lies in one of these.
+_ADDRESSES = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++(?: ?@ ?[A-Za-z0-9._%+-]++)++")
 
 
 def luhn(digits: str) -> bool:
@@ -132,8 +138,18 @@ def zones(text: str, reach: int = REACH) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def window_starts(a: int, b: int, width: int = WINDOW) -> list[int]:
-    return list(range(a, max(a + 1, b - width // 2), width // 2))
+def window_starts(a: int, b: int, width: int = WINDOW, step: int = WINDOW // 2) -> list[int]:
+    return list(range(a, max(a + 1, b - width // 2), step))
+
+
+def windows(text: str) -> Iterator[tuple[int, int]]:
+    """Start and width of the windows to decode: every span that can be added is inside one, off its edges."""
+    for a, b in zones(text):
+        yield from ((at, WINDOW) for at in window_starts(a, b, step=STEP))
+    if "@" in text:
+        for m in _ADDRESSES.finditer(text):
+            at = max(0, m.start() - REACH)
+            yield at, -(-(m.end() + REACH - at) // WINDOW) * WINDOW
 
 
 def tags_of(spans: list[Span], a: int, width: int = WINDOW) -> np.ndarray:
@@ -240,48 +256,44 @@ def find_all(tagger: Tagger | None, texts: list[str]) -> list[tuple[list[Span],
     base = [base_spans(t) for t in texts]
     proposed: list[list[Span]] = [[] for _ in texts]
     if tagger is not None:
-        rows: list[tuple[int, int]] = []
-        xs: list[np.ndarray] = []
+        rows: dict[int, list[tuple[int, int]]] = {}  # by width
+        xs: dict[int, list[np.ndarray]] = {}
 
-        def flush() -> None:
-            tags = tagger.decode(np.array(xs))
-            for (doc, a), row in zip(rows, tags, strict=True):
+        def flush(width: int) -> None:
+            tags = tagger.decode(np.array(xs.pop(width)))
+            for (doc, a), row in zip(rows.pop(width), tags, strict=True):
                 n = len(texts[doc])
                 for kind, s, e in spans_of(row):
-                    whole = (s > 0 or a == 0) and (e < WINDOW or a + e >= n) and a + e <= n
+                    whole = (s > 0 or a == 0) and (e < width or a + e >= n) and a + e <= n
                     if whole:
                         proposed[doc].append((kind, a + s, a + e))
-            rows.clear()
-            xs.clear()
 
         for doc, text in enumerate(texts):
-            covered = [(s, e) for _, s, e in base[doc]]
-            near = zones(text)
-            if not near:
+            if not _TRIGGER.search(text):
                 continue
+            covered = [(s, e) for _, s, e in base[doc]]
             code = classes(text)
-            for a, b in near:
-                for at in window_starts(a, b):
-                    piece = code[at : at + WINDOW]
-                    # a window whose digits and @ signs all lie in base spans can't add one
-                    if _explained(text, at, covered):
-                        continue
-                    x = np.zeros(WINDOW, np.int64)
-                    x[: len(piece)] = piece
-                    rows.append((doc, at))
-                    xs.append(x)
-                    if len(xs) >= BATCH:
-                        flush()
-        if xs:
-            flush()
+            for at, width in windows(text):
+                # a window whose digits and @ signs all lie in base spans can't add one
+                if _explained(text, at, covered, width):
+                    continue
+                piece = code[at : at + width]
+                x = np.zeros(width, np.int64)
+                x[: len(piece)] = piece
+                rows.setdefault(width, []).append((doc, at))
+                xs.setdefault(width, []).append(x)
+                if len(xs[width]) * width >= BATCH * WINDOW:
+                    flush(width)
+        for width in list(xs):
+            flush(width)
     return [(b, reconcile(t, b, p)) for t, b, p in zip(texts, base, proposed, strict=True)]
 
 
-def _explained(text: str, at: int, covered: list[tuple[int, int]]) -> bool:
+def _explained(text: str, at: int, covered: list[tuple[int, int]], width: int = WINDOW) -> bool:
     if not covered:
         return False
-    for m in _TRIGGER.finditer(text, at, at + WINDOW):
-        if not any(s <= m.start() < e for s, e in covered if e > at and s < at + WINDOW):
+    for m in _TRIGGER.finditer(text, at, at + width):
+        if not any(s <= m.start() < e for s, e in covered if e > at and s < at + width):
             return False
     return True
 
