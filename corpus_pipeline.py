@@ -18,14 +18,14 @@ from segmatch.llm.ngram_join import keep_one
 from segmatch.llm.packing import pack
 from segmatch.llm.pii import find_pii
 
-#: Documents whose best language has less than this score are rejected.
-LEAST_LANGUAGE_SCORE = 0.35
+#: Documents that are less alike to every landmark of the learnt languages are rejected.
+LEAST_FAMILIAR = 0.24
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a recognised language; null, letterless and unclear texts go. Learns from labelled rows outside the held-out quarter."""
     found = identify(docs, crc_mod("doc_id", 4) != 2, carry=True)
-    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= LEAST_LANGUAGE_SCORE)).select("row.*")
+    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("familiar") >= LEAST_FAMILIAR)).select("row.*")
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

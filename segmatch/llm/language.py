@@ -158,7 +158,9 @@ def _per_lang():
 def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", carry: bool = False, **bounds: int) -> DataFrame:
     """(id_col, lang_pred, score) for each row of ``docs``; ``train`` marks the rows that may be learnt from.
 
-    With ``carry``, also the whole input row as the struct ``row``.
+    With ``carry``, also ``familiar``, the text's largest kernel value with a landmark,
+    which means the same however many languages are learnt, and the whole input row as
+    the struct ``row``.
     """
     spark = docs.sparkSession
     prepare(spark)
@@ -170,18 +172,21 @@ def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: s
         for batch in batches:
             texts = batch.column("text")
             label, score = np.full(len(batch), UNKNOWN, dtype=object), np.zeros(len(batch))
+            familiar = np.zeros(len(batch))
             if model is not None:
                 for chunk in chunks(texts, 1 << 18):
-                    f = kernel(chunk, table, model.landmarks) @ model.weights + model.bias
+                    k = kernel(chunk, table, model.landmarks)
+                    f = k @ model.weights + model.bias
                     e = np.exp(SHARPNESS * (f - f.max(axis=1, keepdims=True)))
                     at = slice(chunk.first, chunk.first + len(f))
                     label[at] = np.array(model.languages, dtype=object)[f.argmax(axis=1)]
                     score[at] = 1 / e.sum(axis=1)
+                    familiar[at] = k.max(axis=1)
                 for i, text in enumerate(texts):
                     if not has_letter(text.as_py()):
-                        label[i], score[i] = UNKNOWN, 0.0
+                        label[i], score[i], familiar[i] = UNKNOWN, 0.0, 0.0
             columns = [batch.column("id"), pa.array(label, pa.string()), pa.array(score, pa.float64())]
-            yield pa.record_batch([*columns, *([batch.column("row")] if carry else [])], names=["id", "lang_pred", "score", *(["row"] * carry)])
+            yield pa.record_batch([*columns, *([pa.array(familiar, pa.float64()), batch.column("row")] if carry else [])], names=["id", "lang_pred", "score", *(["familiar", "row"] * carry)])
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *([whole_row(docs)] * carry))
-    return rows.mapInArrow(predict, schema_of("id long, lang_pred string, score double", docs if carry else None)).withColumnRenamed("id", id_col)
+    return rows.mapInArrow(predict, schema_of("id long, lang_pred string, score double" + ", familiar double" * carry, docs if carry else None)).withColumnRenamed("id", id_col)
