@@ -6,21 +6,26 @@ over the whole text that pass the kind's check. To these the tagger adds spans:
 1. A BiLSTM with CRF transitions is trained in numpy on labelled windows: windows
    of sampled documents labelled with their base spans, and windows of ordinary
    text into which made-up addresses and numbers are written in many styles.
-   The sample is bounded by ``TRAIN_DOCS`` and ``TRAIN_WINDOWS``.
-2. A personal span has a digit or an @ sign, so the text within ``REACH``
-   characters of any of these is covered, for every document as a whole, by
-   windows of ``WINDOW`` characters, one each ``STEP``; each is decoded. No span
-   of numbers that passes its check is longer than two windows share. An address
-   may be of any length: every stretch that can hold one has a window of its own
-   that reaches beyond both its ends.
+   Training reads at most ``TRAIN_DOCS`` documents, of each at most
+   ``TRAIN_PER_DOC`` windows drawn from the whole text, and ``TRAIN_WINDOWS`` in all.
+2. Every text is covered by windows of ``WINDOW`` characters, one each ``STEP``,
+   and each is decoded. Two windows share more characters than any number has that
+   passes its check. An address may be of any length: every longer stretch that
+   can hold one has a window of its own that reaches beyond both its ends. So each
+   span that can be added lies in a window, off its edges.
 3. The spans of all windows of a document are reconciled together: spans cut off
    by a window's edge are left to its neighbour; equal spans are counted; among
    overlapping ones the most often found wins, then the longer, then the earlier;
    none overlaps a base span, and each must pass the check of its kind.
 
+A span that passes a check has a digit or an @ sign, and none that overlaps a base
+span is added. So a window in which all of these lie in base spans adds nothing,
+and is not decoded; the result is that of decoding every window (``every``).
+
 Offsets are code points, ends exclusive. Edge cases: a null text counts as
 empty; null and repeated ids keep one result row for each input row; with no
-text to train on, only base spans are found; other columns aren't read.
+text to train on, only base spans are found; runs of digits may have any length;
+other columns aren't read.
 """
 
 from __future__ import annotations
@@ -36,14 +41,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import prepare, schema_of, whole_row
-from .tagger import Tagger, classes
+from .common import prepare, schema_of, trimmed, whole_row
+from .tagger import AT_SIGN, DIGIT, Tagger, classes
 
 KINDS = ("email", "ip", "card", "phone")
 WINDOW = 64
-REACH = 16
 STEP = 16
 TRAIN_DOCS = 2000
+TRAIN_PER_DOC = 4
 TRAIN_WINDOWS = 2400
 BATCH = 1024
 
@@ -74,7 +79,8 @@ def _digits(s: str) -> str:
 
 
 def good_ip(s: str) -> bool:
-    return all(int(p) <= 255 if len(p) < 10 else int(p.lstrip("0") or "0") <= 255 for p in s.split("."))
+    # parts may be longer than any number that can be read
+    return all(len(p) <= 3 and int(p or "0") <= 255 for p in (q.lstrip("0") for q in s.split(".")))
 
 
 def good_card(s: str) -> bool:
@@ -126,30 +132,45 @@ def plausible(kind: int, text: str) -> bool:
     return bool(_SHAPE[kind].fullmatch(text)) and _CHECK[kind](text)
 
 
-def zones(text: str, reach: int = REACH) -> list[tuple[int, int]]:
-    """Stretches within ``reach`` of a digit or an @ sign."""
-    out: list[list[int]] = []
-    for m in _TRIGGER.finditer(text):
-        a, b = max(0, m.start() - reach), min(len(text), m.end() + reach)
-        if out and a <= out[-1][1]:
-            out[-1][1] = b
-        else:
-            out.append([a, b])
-    return [(a, b) for a, b in out]
+def open_places(code: np.ndarray, base: list[Span]) -> np.ndarray:
+    """Places of the digits and @ signs that no base span covers; ``code``: the text's character classes."""
+    at = np.flatnonzero((code == AT_SIGN) | (code == DIGIT))
+    if len(at) and base:
+        covered = np.zeros(len(code) + 1, np.int32)
+        for _, s, e in base:
+            covered[s] += 1
+            covered[e] -= 1
+        at = at[np.cumsum(covered)[at] == 0]
+    return at
 
 
-def window_starts(a: int, b: int, width: int = WINDOW, step: int = WINDOW // 2) -> list[int]:
-    return list(range(a, max(a + 1, b - width // 2), step))
+def _stretches(text: str) -> Iterator[tuple[int, int]]:
+    """Stretches that can hold an address too long for two windows to share."""
+    return ((m.start(), m.end()) for m in (_ADDRESSES.finditer(text) if "@" in text else ()) if m.end() - m.start() >= WINDOW - STEP)
 
 
-def windows(text: str) -> Iterator[tuple[int, int]]:
-    """Start and width of the windows to decode: every span that can be added is inside one, off its edges."""
-    for a, b in zones(text):
-        yield from ((at, WINDOW) for at in window_starts(a, b, step=STEP))
-    if "@" in text:
-        for m in _ADDRESSES.finditer(text):
-            at = max(0, m.start() - REACH)
-            yield at, -(-(m.end() + REACH - at) // WINDOW) * WINDOW
+def _around(a: int, b: int) -> tuple[int, int]:
+    at = max(0, a - STEP)
+    return at, -(-(b + 1 - at) // WINDOW) * WINDOW
+
+
+def windows(text: str, base: list[Span] = [], code: np.ndarray | None = None) -> list[tuple[int, int]]:  # noqa: B006
+    """(start, width) of the windows that hold a digit or an @ sign outside ``base``."""
+    code = classes(text) if code is None else code
+    places = open_places(code, base)
+    if not len(places):
+        return []
+    grid = np.unique((places // STEP)[:, None] - np.arange(WINDOW // STEP)[None, :])
+    out = [(a, WINDOW) for a in (grid[grid >= 0] * STEP).tolist()]
+    for a, b in _stretches(text):
+        if np.searchsorted(places, a) < np.searchsorted(places, b):
+            out.append(_around(a, b))
+    return out
+
+
+def every_window(text: str) -> list[tuple[int, int]]:
+    """All windows of a text, whatever they hold."""
+    return [*((a, WINDOW) for a in range(0, len(text), STEP)), *(_around(a, b) for a, b in _stretches(text))]
 
 
 def tags_of(spans: list[Span], a: int, width: int = WINDOW) -> np.ndarray:
@@ -184,7 +205,7 @@ def spans_of(tags: np.ndarray) -> list[Span]:
 
 
 def _padded(text: str, a: int, width: int = WINDOW) -> np.ndarray:
-    x = np.zeros(width, np.int64)
+    x = np.zeros(width, np.uint8)
     c = classes(text[a : a + width])
     x[: len(c)] = c
     return x
@@ -251,8 +272,8 @@ def digest(spans: list[Span]) -> str:
     return ",".join(f"{KINDS[k]}:{s}:{e}" for k, s, e in spans)
 
 
-def find_all(tagger: Tagger | None, texts: list[str]) -> list[tuple[list[Span], list[Span]]]:
-    """Base spans and all spans of each text."""
+def find_all(tagger: Tagger | None, texts: list[str], every: bool = False) -> list[tuple[list[Span], list[Span]]]:
+    """Base spans and all spans of each text; ``every``: decode windows that can't add a span as well."""
     base = [base_spans(t) for t in texts]
     proposed: list[list[Span]] = [[] for _ in texts]
     if tagger is not None:
@@ -269,16 +290,12 @@ def find_all(tagger: Tagger | None, texts: list[str]) -> list[tuple[list[Span],
                         proposed[doc].append((kind, a + s, a + e))
 
         for doc, text in enumerate(texts):
-            if not _TRIGGER.search(text):
+            if not every and not _TRIGGER.search(text):
                 continue
-            covered = [(s, e) for _, s, e in base[doc]]
             code = classes(text)
-            for at, width in windows(text):
-                # a window whose digits and @ signs all lie in base spans can't add one
-                if _explained(text, at, covered, width):
-                    continue
+            for at, width in every_window(text) if every else windows(text, base[doc], code):
                 piece = code[at : at + width]
-                x = np.zeros(width, np.int64)
+                x = np.zeros(width, np.uint8)
                 x[: len(piece)] = piece
                 rows.setdefault(width, []).append((doc, at))
                 xs.setdefault(width, []).append(x)
@@ -289,16 +306,7 @@ def find_all(tagger: Tagger | None, texts: list[str]) -> list[tuple[list[Span],
     return [(b, reconcile(t, b, p)) for t, b, p in zip(texts, base, proposed, strict=True)]
 
 
-def _explained(text: str, at: int, covered: list[tuple[int, int]], width: int = WINDOW) -> bool:
-    if not covered:
-        return False
-    for m in _TRIGGER.finditer(text, at, at + width):
-        if not any(s <= m.start() < e for s, e in covered if e > at and s < at + width):
-            return False
-    return True
-
-
-_RESULT = pa.schema([("id", pa.int64()), *[(f"n_{k}", pa.int64()) for k in KINDS], ("base_sha256", pa.string()), ("spans", pa.string()), ("redacted", pa.string())])
+_RESULT = pa.schema([("id", pa.int64()), *[(f"n_{k}", pa.int64()) for k in KINDS], ("n_spans", pa.int64()), ("base_sha256", pa.string()), ("spans", pa.string()), ("redacted", pa.string())])
 
 
 @lru_cache(1)
@@ -307,41 +315,44 @@ def _sample_schema() -> pa.Schema:
 
 
 def _training_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of each text some of the windows that hold a digit or an @ sign, and one that holds neither, drawn from the whole text."""
     for batch in batches:
         out: list[list] = [[], [], []]
         for text in batch.column("text").to_pylist():
             if not text:
                 continue
-            base = base_spans(text)
-            starts = [at for a, b in zones(text) for at in window_starts(a, b)][:4]
-            for at in starts:
+            rng = np.random.default_rng(len(text))
+            base, code = base_spans(text), classes(text)
+            starts = np.array(sorted({a for a, width in windows(text, [], code) if width == WINDOW}), np.int64)
+            for at in sorted(rng.choice(starts, min(len(starts), TRAIN_PER_DOC), replace=False).tolist()):
                 own = [(k, max(0, s - at), min(WINDOW, e - at)) for k, s, e in base if e > at and s < at + WINDOW]
                 out[0].append(text[at : at + WINDOW])
                 out[1].append([v for s in own for v in s])
                 out[2].append(False)
-            head = text[len(text) // 2 : len(text) // 2 + WINDOW]
-            if not _TRIGGER.search(head):
-                out[0].append(head)
+            plain = np.setdiff1d(np.arange(0, len(text), STEP), starts)
+            if len(plain):
+                at = int(rng.choice(plain))
+                out[0].append(text[at : at + WINDOW])
                 out[1].append([])
                 out[2].append(True)
         yield pa.record_batch(out, schema=_sample_schema())
 
 
 def learn(docs: DataFrame, id_col: str, text_col: str, train_docs: int = TRAIN_DOCS, train_windows: int = TRAIN_WINDOWS) -> Tagger | None:
-    """Train on windows of at most ``train_docs`` documents, chosen by a hash of their ids."""
-    h = F.xxhash64(F.col(id_col))
-    bound = docs.select(h.alias("h")).orderBy("h").limit(train_docs).agg(F.max("h")).first()[0]
+    """Train on windows of at most ``train_docs`` distinct documents, chosen by a hash."""
+    picked = docs.select(F.xxhash64(F.col(id_col), F.col(text_col)).alias("h"), F.col(text_col).alias("text"))
+    bound = picked.select("h").orderBy("h").limit(train_docs).agg(F.max("h")).first()[0]
     if bound is None:
         return None
-    rows = docs.where(h <= bound).select(F.col(text_col).alias("text")).mapInArrow(_training_windows, "text string, spans array<int>, carrier boolean")
-    got = rows.orderBy(F.xxhash64("text"), "text").limit(train_windows).collect()
+    rows = picked.where(F.col("h") <= bound).dropDuplicates(["h"]).select("text").mapInArrow(_training_windows, "text string, spans array<int>, carrier boolean")
+    got = rows.orderBy(F.xxhash64("text"), "text", F.col("spans").cast("string"), "carrier").limit(train_windows).collect()
     if not got:
         return None
     return train([(r.text, [tuple(r.spans[i : i + 3]) for i in range(0, len(r.spans), 3)]) for r in got], [r.text for r in got if r.carrier])
 
 
 def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", redact: bool = False, carry: bool = False) -> DataFrame:
-    """(id_col, n_email, n_ip, n_card, n_phone, base_sha256, spans, redacted) for each row of ``docs``.
+    """(id_col, n_email, n_ip, n_card, n_phone, n_spans, base_sha256, spans, redacted) for each row of ``docs``.
 
     Counts and ``spans`` are of all spans; ``redacted``, null unless asked for,
     is the text with each span replaced by its kind in brackets. With ``carry``,
@@ -357,6 +368,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", re
             found = find_all(sent.value, texts)
             counts = [Counter(s[0] for s in every) for _, every in found]
             columns = [batch.column("id"), *[[c[k] for c in counts] for k in range(len(KINDS))]]
+            columns.append([len(every) for _, every in found])
             columns.append([hashlib.sha256(digest(base).encode()).hexdigest() for base, _ in found])
             columns.append([digest(every) for _, every in found])
             columns.append([replaced(t, every) for t, (_, every) in zip(texts, found, strict=True)] if redact else pa.nulls(len(texts), pa.string()))
@@ -364,8 +376,8 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", re
             yield pa.record_batch([*columns, *([batch.column("row")] if carry else [])], schema=schema)
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *([whole_row(docs)] * carry))
-    shape = ", ".join(["id long", *[f"n_{k} long" for k in KINDS], "base_sha256 string", "spans string", "redacted string"])
-    return rows.mapInArrow(find, schema_of(shape, docs if carry else None)).withColumnRenamed("id", id_col)
+    shape = ", ".join(["id long", *[f"n_{k} long" for k in KINDS], "n_spans long", "base_sha256 string", "spans string", "redacted string"])
+    return rows.mapInArrow(trimmed(find), schema_of(shape, docs if carry else None)).withColumnRenamed("id", id_col)
 
 
 def replaced(text: str, spans: list[Span]) -> str:

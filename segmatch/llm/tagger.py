@@ -7,10 +7,11 @@ import numpy as np
 #: Character classes: each of these characters has its own, then lower, upper, digit, white space, other ASCII, non-ASCII; 0 is padding.
 _OWN = "@.-+()_%/:#[]\n "
 CLASSES = len(_OWN) + 7
+AT_SIGN, DIGIT = 1, len(_OWN) + 3
 
 
 def _class_table() -> np.ndarray:
-    t = np.full(129, len(_OWN) + 5, dtype=np.int64)
+    t = np.full(129, len(_OWN) + 5, dtype=np.uint8)
     for c in range(128):
         ch = chr(c)
         if ch in _OWN:
@@ -20,7 +21,7 @@ def _class_table() -> np.ndarray:
         elif ch.isupper():
             t[c] = len(_OWN) + 2
         elif ch.isdigit():
-            t[c] = len(_OWN) + 3
+            t[c] = DIGIT
         elif ch.isspace():
             t[c] = len(_OWN) + 4
     t[128] = len(_OWN) + 6
@@ -97,8 +98,24 @@ class Tagger:
         return states, tape
 
     def emissions(self, x: np.ndarray) -> np.ndarray:
-        states, _ = self._run(x, False)
-        return states @ self.p["out"] + self.p["out_bias"]
+        """Scores of each tag (t x b x tag); states are not kept, so windows of any width take little memory."""
+        p, h_n = self.p, self.hidden
+        b, t = x.shape
+        out = np.empty((t, b, self.tags), np.float32)
+        out[:] = p["out_bias"]
+        h = np.zeros((2, b, h_n), np.float32)
+        c = np.zeros_like(h)
+        sides = p["out"].reshape(2, h_n, self.tags)
+        for i in range(t):
+            e = p["embed"][np.stack([x[:, i], x[:, t - 1 - i]])]
+            z = np.matmul(np.concatenate([e, h], axis=2), p["cell"]) + p["bias"][:, None]
+            s = _sigmoid(z[:, :, : 3 * h_n])
+            c = s[:, :, h_n : 2 * h_n] * c + s[:, :, :h_n] * np.tanh(z[:, :, 3 * h_n :])
+            h = s[:, :, 2 * h_n :] * np.tanh(c)
+            scores = np.matmul(h, sides)
+            out[i] += scores[0]
+            out[t - 1 - i] += scores[1]
+        return out
 
     def decode(self, x: np.ndarray) -> np.ndarray:
         """Best legal tag sequence of each row (b x t)."""
@@ -106,12 +123,12 @@ class Tagger:
         move = self.p["move"] + self.legal
         t, b, k = em.shape
         best = em[0] + self.p["first"] + self.legal_first
-        back = np.empty((t, b, k), np.int8)
+        back = np.empty((t, b, k), np.uint8)
         for i in range(1, t):
             via = best[:, :, None] + move[None]
             back[i] = via.argmax(axis=1)
             best = via.max(axis=1) + em[i]
-        out = np.empty((b, t), np.int64)
+        out = np.empty((b, t), np.uint8)
         out[:, -1] = best.argmax(axis=1)
         for i in range(t - 1, 0, -1):
             out[:, i - 1] = back[i][np.arange(b), out[:, i]]
