@@ -7,10 +7,10 @@ the root of the product of their own numbers. Nyström landmarks give each text
 a short feature vector, on which one ridge regression for each language is fit;
 a batch of texts is scored by two matrix products.
 
-Learning uses at most ``SAMPLE`` labelled texts, chosen by a hash, of which
-``LANDMARKS`` are landmarks, as evenly over the languages as they allow. The
-n-grams counted are those of the landmarks, for all other n-grams add nothing
-to a product with a landmark.
+Learning uses at most ``SAMPLE`` distinct labelled rows, chosen by a hash of the
+whole row, of which ``LANDMARKS`` are landmarks, as evenly over the languages as
+they allow. A product with a landmark takes only the landmarks' n-grams; a text's
+own number is that of all its n-grams.
 
 Edge cases: a null text, or one without a letter, is ``und`` with score 0, as is
 every text if no labelled text is there to learn from; rows with null labels or
@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import Chunk, chunks
-from .common import prepare, schema_of, whole_row
+from .common import prepare, schema_of, stage, whole_row
 
 SAMPLE = 4000
 LANDMARKS = 96
@@ -50,7 +50,7 @@ def gram_codes(data: np.ndarray) -> list[np.ndarray]:
     """Codes of the 1-, 2- and 3-grams that start at each byte."""
     s = _SYMBOL[data]
     two = s[:-1] * _BASE + s[1:]
-    three = two[:-1] * _BASE + s[2:]
+    three = two[:-1] * _BASE + s[2:]  # both are empty for shorter data
     return [s, two + _BASE, three + (_BASE + _BASE**2)]
 
 
@@ -62,17 +62,24 @@ class Model(NamedTuple):
     languages: list[str]
 
 
-def presence(chunk: Chunk, table: np.ndarray, size: int) -> np.ndarray:
-    """Row x n-gram presence of the rows of a chunk; ``table`` gives the column of a code, -1 if none."""
-    out = np.zeros((len(chunk.offsets) - 1, size + 1), dtype=np.float32)
-    if len(chunk.data):
-        for n, codes in enumerate(gram_codes(chunk.data) if len(chunk.data) > 2 else [_SYMBOL[chunk.data]]):
-            columns = table[codes]
-            for i in range(len(out)):
-                a, b = int(chunk.offsets[i]), int(chunk.offsets[i + 1]) - n
-                if b > a:
-                    out[i, columns[a:b]] = 1
-    return out[:, :size]
+def presence(chunk: Chunk, table: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Row x n-gram presence of the rows of a chunk, and the number of all n-grams of each row.
+
+    ``table`` gives the column of a code, -1 if none.
+    """
+    rows = len(chunk.offsets) - 1
+    out, own = np.zeros((rows, size + 1), dtype=np.float32), np.zeros(rows, np.int64)
+    for n, codes in enumerate(gram_codes(chunk.data)):
+        columns = table[codes]
+        last = np.zeros(_CODES, np.int32)  # the last place of each code so far: a code's last place in a row counts once
+        place = np.arange(len(codes), dtype=np.int32)
+        for i in range(rows):
+            a, b = int(chunk.offsets[i]), int(chunk.offsets[i + 1]) - n
+            if b > a:
+                out[i, columns[a:b]] = 1
+                last[codes[a:b]] = place[a:b]
+                own[i] += int((last[codes[a:b]] == place[a:b]).sum())
+    return out[:, :size], own
 
 
 def code_table(vocabulary: np.ndarray) -> np.ndarray:
@@ -83,16 +90,21 @@ def code_table(vocabulary: np.ndarray) -> np.ndarray:
 
 def kernel(chunk: Chunk, table: np.ndarray, landmarks: np.ndarray) -> np.ndarray:
     """Row x landmark kernel values."""
-    p = presence(chunk, table, landmarks.shape[1])
-    own = np.sqrt(np.maximum(p.sum(axis=1), 1))
-    return (p @ landmarks.T) / own[:, None]
+    return kernel_and_known(chunk, table, landmarks)[0]
+
+
+def kernel_and_known(chunk: Chunk, table: np.ndarray, landmarks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Kernel values, and for each row the root of the share of its n-grams that some landmark has (1 for a row without any)."""
+    p, own = presence(chunk, table, landmarks.shape[1])
+    size = np.sqrt(np.maximum(own, 1)).astype(np.float32)
+    return (p @ landmarks.T) / size[:, None], np.sqrt(np.maximum(p.sum(axis=1), 1)) / size
 
 
 def _landmark_matrix(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     grams = []
     for text in texts:
         data = np.frombuffer(text.encode(), dtype=np.uint8)
-        grams.append(np.unique(np.concatenate(gram_codes(data) if len(data) > 2 else [_SYMBOL[data]])))
+        grams.append(np.unique(np.concatenate(gram_codes(data))))
     vocabulary = np.unique(np.concatenate(grams)) if grams else np.zeros(0, np.int64)
     m = np.zeros((len(texts), len(vocabulary)), dtype=np.float32)
     for i, g in enumerate(grams):
@@ -121,11 +133,12 @@ def has_letter(text: str | None) -> bool:
 def learn(docs: DataFrame, train: Column, id_col: str, text_col: str, lang_col: str, sample: int = SAMPLE, landmarks: int = LANDMARKS) -> Model | None:
     """Fit on at most ``sample`` rows that meet ``train`` and have a label."""
     spark = docs.sparkSession
-    usable = docs.where(train & F.col(lang_col).isNotNull() & F.col(id_col).isNotNull())
-    chosen = usable.select(F.xxhash64(F.col(id_col)).alias("h")).orderBy("h").limit(sample).agg(F.max("h")).first()[0]
+    usable = docs.where(train & F.col(lang_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
+    usable = usable.select(F.xxhash64("id", "lang", "text").alias("h"), "lang", "text").where(F.col("text").rlike(r"\p{L}"))
+    chosen = usable.select("h").orderBy("h").limit(sample).agg(F.max("h")).first()[0]
     if chosen is None:
         return None
-    rows = usable.where(F.xxhash64(F.col(id_col)) <= chosen).select(F.xxhash64(F.col(id_col)).alias("h"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where(F.col("text").rlike(r"\p{L}"))
+    rows = stage(usable.where(F.col("h") <= chosen).dropDuplicates(["h"]), "language-sample")
     by_lang = F.row_number().over(_per_lang())
     n_lang = max(1, rows.select("lang").distinct().count())
     each = max(1, landmarks // n_lang)
@@ -158,9 +171,9 @@ def _per_lang():
 def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", carry: bool = False, **bounds: int) -> DataFrame:
     """(id_col, lang_pred, score) for each row of ``docs``; ``train`` marks the rows that may be learnt from.
 
-    With ``carry``, also ``familiar``, the text's largest kernel value with a landmark,
-    which means the same however many languages are learnt, and the whole input row as
-    the struct ``row``.
+    With ``carry``, also ``familiar``, the text's largest kernel value with a landmark if
+    only its n-grams that some landmark has are counted, which means the same however many
+    languages are learnt, and the whole input row as the struct ``row``.
     """
     spark = docs.sparkSession
     prepare(spark)
@@ -175,13 +188,13 @@ def identify(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: s
             familiar = np.zeros(len(batch))
             if model is not None:
                 for chunk in chunks(texts, 1 << 18):
-                    k = kernel(chunk, table, model.landmarks)
+                    k, share = kernel_and_known(chunk, table, model.landmarks)
                     f = k @ model.weights + model.bias
                     e = np.exp(SHARPNESS * (f - f.max(axis=1, keepdims=True)))
                     at = slice(chunk.first, chunk.first + len(f))
                     label[at] = np.array(model.languages, dtype=object)[f.argmax(axis=1)]
                     score[at] = 1 / e.sum(axis=1)
-                    familiar[at] = k.max(axis=1)
+                    familiar[at] = k.max(axis=1) / share
                 for i, text in enumerate(texts):
                     if not has_letter(text.as_py()):
                         label[i], score[i], familiar[i] = UNKNOWN, 0.0, 0.0
