@@ -65,10 +65,12 @@ def prepare(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; one under /tmp only where none is set."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
+    """The session's checkpoint folder; only in local mode, and where none is set, one under /tmp."""
+    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not where:
-        where = spark.sparkContext.getCheckpointDir() or f"/tmp/checkpoints/{spark.sparkContext.applicationId}"
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        where = f"/tmp/checkpoints/{spark.sparkContext.applicationId}"
     return where.rstrip("/")
 
 
@@ -76,12 +78,29 @@ def stage(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts the lineage, computes it once.
 
     The session's codec is kept: zstd writers hold native memory outside the heap
-    until they are collected, which adds up over hundreds of small files.
+    until they are collected, which adds up over hundreds of small files. What is
+    written goes at the latest when the driver ends; ``unstage`` does so before.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    fs, at = _place(spark, path)
+    fs.deleteOnExit(at)
+    staged = spark.read.schema(df.schema).parquet(path)
+    staged._staged_at = path
+    return staged
+
+
+def unstage(*staged: DataFrame) -> None:
+    """Remove staged tables that nothing reads any more."""
+    for df in staged:
+        fs, at = _place(df.sparkSession, df._staged_at)
+        fs.delete(at, True)
+
+
+def _place(spark: SparkSession, path: str):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
 
 
 def shuffle_parts(spark: SparkSession) -> int:
@@ -110,14 +129,32 @@ def gapless_rank(df: DataFrame, group: str, order: list[str], out: str, rows_per
     Rows are dealt into ordered blocks by a range partitioning of ``order``;
     block counts (one row for each group and block) give each block its offset,
     and only rows of one block are sorted together. Equal rows are numbered in
-    any order. ``df`` must be staged, since it is read twice.
+    any order: a last key of the range that differs from row to row lets even these
+    be dealt to many blocks. ``df`` must be staged, since it is read twice.
     """
     spark = df.sparkSession
     parts = shuffle_parts(spark)
-    block = F.spark_partition_id()
-    dealt = stage(df.repartitionByRange(parts, *[F.col(c) for c in order]).withColumn("_block", block), "dealt")
+    order = [*order, "_tie"]
+    tied = df.withColumn("_tie", F.monotonically_increasing_id())
+    dealt = stage(tied.repartitionByRange(parts, *[F.col(c) for c in order]).withColumn("_block", F.spark_partition_id()), "dealt")
     counts = dealt.groupBy(group, "_block").agg(F.count("*").alias("_n"))
     before = counts.withColumn("_off", F.sum("_n").over(Window.partitionBy(group).orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)))
     before = before.select(group, "_block", F.coalesce("_off", F.lit(0)).alias("_off"))
     local = F.row_number().over(Window.partitionBy(group, "_block").orderBy(*order)) - 1
-    return dealt.withColumn("_local", local).join(before, [group, "_block"]).withColumn(out, F.col("_local") + F.col("_off")).drop("_local", "_off", "_block")
+    return dealt.withColumn("_local", local).join(before, [group, "_block"]).withColumn(out, F.col("_local") + F.col("_off")).drop("_local", "_off", "_block", "_tie")
+
+
+def join_totals(rows: DataFrame, totals: DataFrame, key: str, count: str) -> DataFrame:
+    """``rows`` joined to ``totals``, one row for each ``key`` with its number of rows in ``count``, however hot a key is.
+
+    Keys with more rows than a fair task would hold are at most as many as there are
+    tasks, so these totals are broadcast, and their rows aren't shuffled. All others
+    meet by a shuffle in which no key can fill a task. Both tables must be staged.
+    """
+    parts = shuffle_parts(rows.sparkSession)
+    every = totals.agg(F.sum(count)).first()[0] or 0
+    hot = totals.where(F.col(count) > max(1, every // parts))
+    few = totals.join(F.broadcast(hot.select(key)), key, "left_anti")
+    marked = rows.join(F.broadcast(hot.select(F.col(key).alias("_hot"))), F.col(key) == F.col("_hot"), "left")
+    cold = marked.where("_hot is null").drop("_hot").join(few, key)
+    return rows.join(F.broadcast(hot), key).unionByName(cold)

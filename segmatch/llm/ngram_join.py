@@ -44,7 +44,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .bytekit import mix64, shingle_sets
-from .common import prepare, shuffle_parts, stage, trimmed, whole_row
+from .common import join_totals, prepare, shuffle_parts, stage, trimmed, whole_row
 from .components import connected_components
 
 _U = np.uint64
@@ -533,8 +533,8 @@ def verified(pairs: DataFrame, texts: DataFrame, sim: Similarity, width: int) ->
 def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: tuple[int, int] = (80, 100)) -> DataFrame:
     """(id_col, n_shingles, component_id) for each row of ``docs``."""
     placed = _placed(docs, id_col, text_col, width, similarity)
-    least = placed.groupBy("root").agg(F.min("id").alias("component_id"))
-    return placed.join(least, "root").select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
+    least = stage(placed.groupBy("root").agg(F.min("id").alias("component_id"), F.count("*").alias("k")), "least")
+    return join_totals(placed.select("id", "n", "root"), least, "root", "k").select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: tuple[int, int] = (80, 100)) -> DataFrame:
@@ -558,7 +558,7 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity:
     frequent = spark.sparkContext.broadcast(frequent_shingles(rows, width))
     signed = stage(rows.select("id", "doc", "th", "text").mapInArrow(_sign_task(sim, width, frequent), _SIGNED_SQL).withColumn("uid", F.monotonically_increasing_id()), "signed")
     # a node is the first row of its set; in a task the first row of a set has its lists, and the smallest uid is such a row
-    nodes = stage(signed.where("n > 0").groupBy("sk").agg(F.min("uid").alias("node")), "nodes")
+    nodes = stage(signed.where("n > 0").groupBy("sk").agg(F.min("uid").alias("node"), F.count("*").alias("k")), "nodes")
     full = signed.where(F.octet_length("sketch") > 0).join(nodes.select(F.col("node").alias("uid")), "uid").withColumnRenamed("uid", "node")
     histogram = {r.s: r["count"] for r in full.groupBy(F.least("n", F.lit(4 * SMALL_MOST)).alias("s")).count().collect()}
     bound = choose_boundary(sim, histogram)
@@ -594,6 +594,9 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, width: int, similarity:
         true = true.unionByName(first.where("ok").select("a", "b")).unionByName(second.where("ok").select("a", "b"))
     roots = connected_components(true)
 
-    placed = signed.select("id", "doc", "th", "uid", "n", "sk").join(nodes, "sk", "left").join(roots, "node", "left")
-    placed = placed.withColumn("root", F.when(F.col("n") > 0, F.coalesce("root", "node")).otherwise(F.col("uid")))
-    return stage(placed.select("id", "doc", "th", "n", "root"), "placed")
+    # a node's rows take its root from the nodes, which are one row each, so that neither join meets a hot key
+    found = stage(nodes.join(roots, "node", "left").select("sk", "k", F.coalesce("root", "node").alias("root")), "found")
+    worded = join_totals(signed.where("n > 0").select("id", "doc", "th", "n", "sk"), found, "sk", "k")
+    empty = signed.where("n = 0").withColumn("root", F.col("uid"))
+    columns = ["id", "doc", "th", "n", "root"]
+    return stage(worded.select(*columns).unionByName(empty.select(*columns)), "placed")

@@ -26,7 +26,8 @@ One suffix array of a corpus fits no task, so strings are first dealt out:
 
 Edge cases: a null text counts as empty; texts shorter than ``width`` stay; a
 null id counts as later than all others, and rows of one id never remove each
-other's bytes; an empty table gives an empty result; other columns aren't read.
+other's bytes (they are told apart by a 64-bit hash of their texts); an empty
+table gives an empty result; other columns aren't read.
 """
 
 from __future__ import annotations
@@ -40,7 +41,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytekit import BYTE_CODE, Chunk, chunks, mix64, powers
-from .common import prepare, stage, trimmed
+from .common import join_totals, prepare, stage, trimmed
 
 WIDTH = 50
 GRAM = 20
@@ -204,7 +205,7 @@ def _write(columns: list[np.ndarray]) -> bytes:
     step = first.astype(np.int64)
     step[1:] -= np.where(new[1:], 0, first[:-1])
     step_doc = np.diff(doc[new], prepend=0)
-    parts = [_planes(h >> _U(16), 6), new.astype("u1").tobytes(), _planes(step_doc, 8), _planes(text[new], 4), _planes(step, 4), number.astype("u1").tobytes(), flag.astype("u1").tobytes()]
+    parts = [_planes(h >> _U(16), 6), new.astype("u1").tobytes(), _planes(step_doc, 8), _planes(text[new], 8), _planes(step, 4), number.astype("u1").tobytes(), flag.astype("u1").tobytes()]
     return np.int64(len(h)).tobytes() + b"".join(parts)
 
 
@@ -225,8 +226,8 @@ def _load(raw: bytes) -> list[np.ndarray]:
     docs = int(run[-1]) + 1 if n else 0
     doc = np.cumsum(_from_planes(raw, at, docs, 8).view(np.int64))
     at += 8 * docs
-    text = _from_planes(raw, at, docs, 4).view(np.int64)
-    at += 4 * docs
+    text = _from_planes(raw, at, docs, 8).view(np.int64)
+    at += 8 * docs
     step = _from_planes(raw, at, n, 4).astype(np.int64)
     at += 4 * n
     total = np.cumsum(step)
@@ -392,7 +393,7 @@ def _passage_task(buckets: int, width: int):
                     column.append(value)
         left = np.flatnonzero(~later)
         for b, (hh, dd, tt, ff, nn, pp) in _by_bucket([h[left], doc[left], text[left], first[left], number[left], passages[left]], _bucket_of(h[left], buckets)):
-            body = b"".join([np.int64(len(hh)).tobytes(), _planes(hh, 6), _planes(dd, 8), _planes(tt, 4), _planes(ff, 4), nn.astype("u1").tobytes(), np.ascontiguousarray(pp).tobytes()])
+            body = b"".join([np.int64(len(hh)).tobytes(), _planes(hh, 6), _planes(dd, 8), _planes(tt, 8), _planes(ff, 4), nn.astype("u1").tobytes(), np.ascontiguousarray(pp).tobytes()])
             for column, value in zip(out, (b, None, None, None, body), strict=True):
                 column.append(value)
         yield pa.record_batch([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "doc", "th", "marks", "body"])
@@ -425,7 +426,7 @@ def _mark(width: int):
     def read(body: bytes) -> list[np.ndarray]:
         n = int(np.frombuffer(body, "<i8", 1)[0])
         out, at = [], 8
-        for size in (6, 8, 4, 4):
+        for size in (6, 8, 8, 4):
             out.append(_from_planes(body, at, n, size).view(np.uint64 if size == 6 else np.int64))
             at += size * n
         return [*out, np.frombuffer(body, "u1", n, at), np.frombuffer(body, "u1", n * most, at + n).reshape(n, most)]
@@ -515,8 +516,8 @@ def _finish(keep: bool, width: int):
 def _copies(rows: DataFrame) -> DataFrame:
     """(doc, th, copy): documents whose whole text an earlier one has."""
     digests = stage(rows.select("doc", "th", F.unhex(F.sha2("text", 256)).alias("digest")), "digests")
-    groups = digests.groupBy("digest").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
-    return digests.join(groups, "digest").where("doc > first").select("doc", "th", F.lit(True).alias("copy")).distinct()
+    groups = digests.groupBy("digest").agg(F.min("doc").alias("first"), F.max("doc").alias("last"), F.count("*").alias("n")).where("first < last").drop("last")
+    return join_totals(digests, stage(groups, "copied"), "digest", "n").where("doc > first").select("doc", "th", F.lit(True).alias("copy")).distinct()
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, keep_text: bool = False) -> DataFrame:
@@ -527,7 +528,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spark = docs.sparkSession
     prepare(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    rows = rows.select("id", F.coalesce("id", F.lit(_LAST)).alias("doc"), F.xxhash64("text").bitwiseAND(F.lit(0xFFFFFFFF)).alias("th"), "text")
+    rows = rows.select("id", F.coalesce("id", F.lit(_LAST)).alias("doc"), F.xxhash64("text").alias("th"), "text")
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(BUCKETS, int(total) // BUCKET_BYTES + 1)
     copies = stage(_copies(rows), "copies")

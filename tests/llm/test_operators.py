@@ -338,3 +338,30 @@ def test_quality(spark, edge, none, sf01):
 def test_isotonic_fit():
     total, ones = np.array([1, 2, 1, 3]), np.array([1, 0, 1, 1])
     assert pool_violators(total, ones).tolist() == pytest.approx([1 / 3, 1 / 3, 0.5, 0.5])
+
+
+def test_hot_keys_are_joined_without_a_shuffle(spark):
+    from segmatch.llm.common import join_totals, stage
+
+    rows = stage(spark.range(3000).select("id", F.when(F.col("id") % 3 == 0, F.lit(-1)).otherwise(F.col("id") % 700).alias("key")), "rows")
+    totals = stage(rows.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("least")), "totals")
+    got = sorted(tuple(r) for r in join_totals(rows, totals, "key", "n").select("id", "least").collect())
+    want = sorted(tuple(r) for r in rows.join(totals, "key").select("id", "least").collect())
+    assert got == want
+
+
+def test_many_null_ids_keep_their_own_marks(spark):
+    words = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron"
+    rows = [(1, words + " one")] + [(None, f"{i} {words} and {i} more {i * i}") for i in range(300)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = suffixes.remove_repeats(df, keep_text=True).where("doc_id is null").collect()
+    assert sorted(bytes(r.kept).decode() for r in got) == sorted(f"{i} and {i} more {i * i}" for i in range(300))
+
+
+def test_equal_ids_are_ranked_without_gaps(spark):
+    from segmatch.llm.common import gapless_rank, stage
+
+    df = stage(spark.range(500).select(F.lit(None).cast("long").alias("id"), (F.col("id") % 2).alias("g")), "equal")
+    got = gapless_rank(df, "g", ["id"], "r").collect()
+    for g in (0, 1):
+        assert sorted(r.r for r in got if r.g == g) == list(range(250))
