@@ -218,8 +218,9 @@ def reach(n: Node, spacing: float | None = None) -> int | None:
         hi = int(n.bound("time").hi // spacing) + 1
     own: int | None = None
     if n.kind == "chain":
+        # parts that are all points follow each other; others share their ends
         parts = [reach(k, spacing) for k in n.kids]
-        own = None if any(p is None for p in parts) else sum(parts)
+        own = None if any(p is None for p in parts) else sum(parts) + (len(parts) - 1 if n.points_only else 0)
     elif n.kind == "both":
         parts = [p for p in (reach(k, spacing) for k in n.kids) if p is not None]
         own = min(parts) if parts else None
@@ -228,7 +229,7 @@ def reach(n: Node, spacing: float | None = None) -> int | None:
         own = None if any(p is None for p in parts) else max(parts)
     elif n.kind == "rep" and n.hi is not None:
         part = reach(n.kids[0], spacing)
-        own = None if part is None else part * n.hi
+        own = None if part is None else part * n.hi + (max(0, n.hi - 1) if n.kids[0].points_only else 0)
     both = [x for x in (hi, own) if x is not None]
     return min(both) if both else None
 
