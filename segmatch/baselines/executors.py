@@ -3,13 +3,14 @@
 All take the same series and queries as the engine and give the same segments;
 they differ in what they leave out, which their counters show.
 
-* ``brute``: every segment is tested, with every way to split it.
+* ``brute``: every segment is tested, with every way to split it (``brute``).
 * ``automaton``: runs over rows; conditions are tried on complete matches only.
 * ``register_automaton``: runs that try a variable's condition when it closes,
   cheap ones first, and stop at windows as early as they can.
 * ``nested_automaton``: conditions on whole stretches first, then what lies inside.
-* ``event_tree``: joins of buffered matches in declared or cost order; the span's
-  window is a filter at the root; no nested repetition.
+* ``event_tree``: rows one by one through a tree of buffers in declared or cost
+  order; the span's window is a filter at the root; no nested repetition
+  (``event_tree``).
 """
 
 from __future__ import annotations
@@ -28,11 +29,10 @@ from ..functions.evaluate import aggregates_of, holds
 from ..lang.expr import TRUE
 from ..lang.pattern import Query
 from ..operators.chunks import changes, dealt, numbers, run_blocks
-from ..operators.kernel import Kernel
-from ..plans.cost import Stats
 from ..plans.logical import Node, build, embed_windows, needed_bindings, prepare, reach, simplify
-from ..plans.optimizer import Choice, Optimizer, rule_plan
 from ..runtime import ship
+from .brute import Brute
+from .event_tree import EventTree, Unsupported, nested_repetition
 
 Match = tuple[int, dict[str, tuple[int, int]]]  # last position, bindings
 
@@ -53,10 +53,6 @@ class Layout:
         return own
 
 
-class Unsupported(NotImplementedError):
-    """A pattern that an executor can't evaluate."""
-
-
 class Runs:
     """Shared parts of the automata: positions of one block, conditions on one segment, counters."""
 
@@ -233,10 +229,6 @@ def _has_rep(node: Node) -> bool:
     return node.kind == "rep" or any(_has_rep(k) for k in node.kids)
 
 
-def _nested_rep(node: Node, inside: bool = False) -> bool:
-    return (node.kind == "rep" and inside) or any(_nested_rep(k, inside or node.kind == "rep") for k in node.kids)
-
-
 def _nullable(node: Node) -> bool:
     return node.nullable or any(_nullable(k) for k in node.kids)
 
@@ -247,7 +239,7 @@ def run_automaton(block: Block, tree: Node, kind: str, share: bool = True) -> tu
     runs = Runs(block, share)
     out: set[tuple[int, int]] = set()
     for i in range(block.size):
-        if kind in ("automaton", "brute"):
+        if kind == "automaton":
             for x in runs.partial(tree, i):
                 if (i, x.j) not in out and runs.check(x):
                     out.add((i, x.j))
@@ -257,40 +249,47 @@ def run_automaton(block: Block, tree: Node, kind: str, share: bool = True) -> tu
     return sorted(out), runs.counts
 
 
-def run_event_tree(block: Block, query: Query, order: str = "declared", share: bool = True) -> tuple[list[tuple[int, int]], Counter]:
-    """Joins of buffered matches; only the root knows the span's window."""
+def run_brute(block: Block, query: Query) -> tuple[list[tuple[int, int]], Counter]:
     tree = simplify(embed_windows(build(query)))
-    if _nested_rep(tree):
-        raise Unsupported("nested repetition")
-    if order == "declared":
-        plan = rule_plan(tree, share=share)
-    else:
-        from ..plans.stats import stats_of_block
+    if _nullable(tree):
+        raise Unsupported("points that may match no row")
+    brute = Brute(block, needed_bindings(tree, set()))
+    return brute.matches(tree), brute.counts
+
+
+def run_event_tree(block: Block, query: Query, order: str = "declared", share: bool = True) -> tuple[list[tuple[int, int]], Counter]:
+    tree = EventTree(block, query, order, share)
+    return tree.matches(), tree.counts
+
 
-        plan = Optimizer(stats_of_block(block, tree), Choice(probe=False, pad=False, gap=False, share=share)).best(tree)
-    kernel = Kernel(block, needed_bindings(tree, set()), share)
-    out = kernel.run(plan)
-    return list(zip(out.i.tolist(), out.j.tolist(), strict=True)), kernel.counts
+#: Executors by name: each gives the segments of a block and its counters.
+EXECUTORS: dict[str, Callable[[Block, Query, bool], tuple[list[tuple[int, int]], Counter]]] = {
+    "brute": lambda block, query, share: run_brute(block, query),
+    "automaton": lambda block, query, share: run_automaton(block, prepare(query), "automaton", share),
+    "register": lambda block, query, share: run_automaton(block, prepare(query), "register", share),
+    "nested": lambda block, query, share: run_automaton(block, prepare(query), "nested", share),
+    "tree": lambda block, query, share: run_event_tree(block, query, "declared", share),
+    "tree_cost": lambda block, query, share: run_event_tree(block, query, "cost", share),
+}
 
 
 def compare(series: DataFrame, query: Query, kind: str, by: tuple[str, ...] = ("key",), share: bool = True) -> DataFrame:
-    """(by..., i, j) by one of: brute, automaton, register, nested, tree, tree_cost."""
+    """(by..., i, j) by one of ``EXECUTORS``."""
     ship(series.sparkSession)
     tree = prepare(query)
-    if kind.startswith("tree") and _nested_rep(tree):
+    if kind.startswith("tree") and nested_repetition(tree):
         raise Unsupported("nested repetition")
     far = reach(tree)
+    run = EXECUTORS[kind]
 
     def search(table: pa.Table) -> pa.Table:
         starts = changes(table, [*by, "chunk"])
         which = np.zeros(table.num_rows, np.int64)
         which[starts] = 1
         block = Block.of(np.cumsum(which) - 1, {c: numbers(table[c]) for c in table.column_names if c not in by and c != "chunk"})
-        block.reach = far
-        if kind.startswith("tree"):
-            found, _ = run_event_tree(block, query, "cost" if kind == "tree_cost" else "declared", share)
-        else:
-            found, _ = run_automaton(block, tree, kind, share and kind != "brute")
+        # event trees test segments of any length, as they don't know the span's window
+        block.reach = None if kind.startswith("tree") else far
+        found, _ = run(block, query, share)
         found = sorted(set(found))
         i, j = (np.array([p[k] for p in found], np.int64) for k in (0, 1))
         place = block.columns["i"]

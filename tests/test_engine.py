@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from segmatch import workloads as wl
-from segmatch.baselines.executors import Unsupported, run_automaton, run_event_tree
+from segmatch.baselines.executors import Unsupported, run_automaton, run_brute, run_event_tree
 from segmatch.equivalence import and_paths, desugar_segment, expand_paths, matches, not_paths
 from segmatch.functions.aggregates import REGISTRY, Block, register_user, trend_z
 from segmatch.lang.expr import Call, Const, Field
@@ -134,6 +134,7 @@ def test_all_plans_and_baselines_agree(query):
     for p in plans:
         for share in (True, False):
             assert run(b, query, p, share) == want, p.show()
+    assert set(run_brute(b, query)[0]) == want
     for kind in ("automaton", "register", "nested"):
         assert set(run_automaton(b, tree, kind)[0]) == want
     for order in ("declared", "cost"):
@@ -271,3 +272,31 @@ def test_random_series_with_time_windows():
         query = Query(var("W"), {"W": Definition("W", window_call(Window(lo, hi, "time")))})
         assert run(b, query) == {(i, j) for i in range(n) for j in range(i, n) if lo <= t[j] - t[i] <= hi}
     assert Const(1) == Const(1)
+
+
+def test_brute_force_and_event_trees_on_repetitions_and_points():
+    b = block(_walk(7, 12), _walk(8, 9))
+    w = lambda x: x.window("W", steps(0, 7))
+    step = lambda x: both(down(x), x.window("S", steps(1, 1)))
+    high, low = (lambda x: x.point("HIGH", Field("HIGH", "v") >= 200)), (lambda x: x.point("LOW", Field("LOW", "v") < 200))
+    for make in (
+        lambda x: both(rep(step(x), 0, None), w(x)),
+        lambda x: both(rep(step(x), 2, 3), w(x)),
+        lambda x: both(rep(down(x), 2, None), w(x)),
+        lambda x: both(rep(high(x), 1, 3), w(x)),
+        lambda x: both(chain(high(x), low(x)), w(x)),
+        lambda x: both(either(chain(high(x), low(x)), step(x)), w(x)),
+        lambda x: both(neg(chain(high(x), x.anyseg("ANY"))), w(x)),
+    ):
+        query = q(make)
+        want = run(b, query)
+        assert set(run_brute(b, query)[0]) == want, str(query.pattern)
+        for order in ("declared", "cost"):
+            assert set(run_event_tree(b, query, order)[0]) == want, str(query.pattern)
+
+
+def test_event_trees_buffer_what_the_span_would_prune():
+    """Only the root knows the span, so buffers don't shrink with it; the engine's work does."""
+    b = block(_walk(3, 40))
+    kept = [run_event_tree(b, wl.w_vee(fall=-0.2, rise=0.2, leg=3, span=s))[1]["conditions"] for s in (8, 30)]
+    assert kept[0] == kept[1]
