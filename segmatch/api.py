@@ -5,13 +5,14 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .functions.aggregates import Block
 from .functions.evaluate import _value
 from .lang.parser import parse_query
-from .lang.pattern import Query
-from .operators.chunks import CHUNK, changes, dealt, numbers, run_blocks
+from .lang.pattern import Query, Window
+from .operators.chunks import CHUNK, changes, dealt, dealt_by_time, micros, numbers, run_blocks
 from .operators.kernel import Kernel
 from .plans.cost import Stats
 from .plans.logical import Node, context, needed_bindings, prepare, reach, unsatisfiable
@@ -51,17 +52,21 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
     names = tree.names()
     wanted = set(names) if with_bindings else {v for v in names if query.measures and any(v in str(e) for e in query.measures.values())} | {v for s in query.subsets.values() for v in s if query.measures}
     keep = needed_bindings(tree, wanted)
-    far = reach(tree)
-    if far is None and tree.bound("time").hi is not None:
-        far = _time_reach(series, by, tree.bound("time").hi)
+    far, ahead, hi, width = reach(tree), context(tree), tree.bound("time").hi, None
+    if far is None and hi is not None:
+        if ahead:  # conditions that look at so many rows around need chunks of rows
+            far = _time_reach(series, by, hi)
+        else:
+            width = max(1, hi, int(chunk * (stats.spacing if stats and stats.spacing else mean_spacing(series, by))))
     schema = _schema(series, by, query, sorted(wanted) if with_bindings else [])
     if unsatisfiable(tree):
         return spark.createDataFrame([], schema)
-    ahead = context(tree)
 
     def search(table: pa.Table) -> pa.Table:
-        return search_block(table, by, chosen, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [])
+        return search_block(table, by, chosen, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [], (hi, width) if width else None)
 
+    if width:
+        return dealt_by_time(series, list(by), hi, width).mapInArrow(run_blocks(search, list(by)), schema)
     return dealt(series, list(by), far, ahead, chunk).mapInArrow(run_blocks(search, list(by)), schema)
 
 
@@ -75,15 +80,19 @@ def _schema(series: DataFrame, by: tuple[str, ...], query: Query, binds: list[st
 
 def _time_reach(series: DataFrame, by: tuple[str, ...], hi: int) -> int:
     """Most rows that any time window of length ``hi`` can span: counted in buckets of that length."""
-    from pyspark.sql import functions as F
-
-    t = F.unix_micros(F.col("t").cast("timestamp"))
-    most = series.groupBy(*by, F.floor(t / F.lit(max(1, hi))).alias("b")).count().agg(F.max("count")).first()[0]
+    most = series.groupBy(*by, F.floor(micros(series) / F.lit(max(1, hi))).alias("b")).count().agg(F.max("count")).first()[0]
     return 2 * int(most or 0)
 
 
-def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str], query: Query, share: bool, far: int | None, chunk: int, binds: list[str]) -> pa.Table:
-    """Matches that chunks of one block own."""
+def mean_spacing(series: DataFrame, by: tuple[str, ...]) -> float:
+    """Mean time from row to row of a series."""
+    t = micros(series)
+    r = series.groupBy(*by).agg((F.max(t) - F.min(t)).alias("span"), F.count("*").alias("n")).agg(F.sum("span").alias("span"), F.sum("n").alias("n")).first()
+    return float(r.span or 0) / max(1, r.n or 0)
+
+
+def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str], query: Query, share: bool, far: int | None, chunk: int, binds: list[str], times: tuple[int, int] | None = None) -> pa.Table:
+    """Matches that chunks of one block own; ``times``: longest match and chunks' length, if these are stretches of time."""
     n = table.num_rows
     starts = changes(table, [*by, "chunk"])
     which = np.zeros(n, np.int64)
@@ -94,8 +103,14 @@ def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str
     block = Block.of(which, columns)
     block.reach = far
     kernel = Kernel(block, keep, share)
+    if times:
+        everyone = np.arange(n)
+        block.reach = int((kernel._time_ends(everyone, Window(0, times[0], "time"))[1] - everyone).max()) if n else 0
     out = kernel.run(plan)
-    if far is not None:
+    if times:
+        ok = np.flatnonzero(numbers(table["t"])[out.i] // times[1] == numbers(table["chunk"])[out.i])
+        out = out.at(ok)
+    elif far is not None:
         mine = numbers(table["chunk"])
         ok = np.flatnonzero(place[out.i] // chunk == mine[out.i])
         out = out.at(ok)

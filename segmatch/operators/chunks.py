@@ -3,6 +3,8 @@
 A match has at most ``reach`` steps, so it lies within its owner's chunk (that of
 its start) and the next ``reach`` rows. No task needs a whole series, and rows of
 many short series are worked on together. One shuffle deals out the chunks.
+Where only a time window bounds matches, chunks are stretches of time, at least as
+long as the window, so each row goes to two chunks at most, however rows are spread.
 """
 
 from __future__ import annotations
@@ -11,8 +13,9 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 CHUNK = 1 << 16
 BLOCK_ROWS = 1 << 16
@@ -28,6 +31,25 @@ def cut(series: DataFrame, reach: int | None, context: int = 0, size: int = CHUN
     return series.withColumn("chunk", F.explode(F.sequence(least, most)))
 
 
+def micros(series: DataFrame, column: str = "t") -> Column:
+    """A time as the kernels see it: timestamps and dates in microseconds, numbers as they are."""
+    c, kind = F.col(column), series.schema[column].dataType
+    if isinstance(kind, T.DateType):
+        return F.unix_date(c).cast("long") * 86_400_000_000
+    return F.unix_micros(c.cast("timestamp")) if isinstance(kind, T.TimestampType | T.TimestampNTZType) else c.cast("long")
+
+
+def cut_by_time(series: DataFrame, hi: int, width: int) -> DataFrame:
+    """Add ``chunk``: stretches of ``width``, each with the rows that a match of at most ``hi`` from inside it may reach."""
+    t = micros(series)
+    least, most = F.floor((t - F.lit(hi)) / F.lit(width)), F.floor(t / F.lit(width))
+    return series.withColumn("chunk", F.explode(F.sequence(least.cast("long"), most.cast("long"))))
+
+
+def dealt_by_time(series: DataFrame, by: list[str], hi: int, width: int) -> DataFrame:
+    return cut_by_time(series, hi, max(width, hi)).repartition(*by, "chunk").sortWithinPartitions(*by, "chunk", "i")
+
+
 def dealt(series: DataFrame, by: list[str], reach: int | None, context: int = 0, size: int = CHUNK, tasks: int | None = None) -> DataFrame:
     """Chunks of all series, each whole in a partition and ordered; ``tasks``: so many partitions, however few the bytes."""
     return cut(series, reach, context, size).repartition(*([tasks] if tasks else []), *by, "chunk").sortWithinPartitions(*by, "chunk", "i")

@@ -205,14 +205,16 @@ class Costs:
         hi = w.hi if w.hi is not None else self.s.n
         return self.s.mean_rows.get(node.name, (w.lo + hi) / 2 + 1)
 
-    def scan(self, op: str, node: Node, a: float, b: float) -> float:
+    def scan(self, op: str, node: Node, a: float, b: float) -> tuple[float, float]:
+        """The cost of a scan, and the part of it that is paid once: an index serves all spaces of a series."""
         rows_in, out = self.card_in(node, a, b), self.card(node, a, b)
-        cost = self.s.weights[op] * (rows_in + out)
+        cost, once = self.s.weights[op] * (rows_in + out), 0.0
         if op == "scan_eval":
             cost += rows_in * self.aggregates(node, 2, self.mean_rows(node))
         elif op == "scan_index":
-            cost += self.aggregates(node, 0, junction_size(a, b, self.s.n)) + rows_in * self.aggregates(node, 1, self.mean_rows(node))
-        return cost
+            once = self.aggregates(node, 0, self.s.n)
+            cost += once + rows_in * self.aggregates(node, 1, self.mean_rows(node))
+        return cost, once
 
     def post(self, node: Node, rows: float) -> float:
         return self.s.weights["post_filter"] * rows * 2 if node.post else 0.0

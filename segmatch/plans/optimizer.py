@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, replace
 from itertools import combinations, product
@@ -54,96 +55,110 @@ class Choice:
 
 
 class Optimizer:
+    """Least-cost plans; a plan that is probed often is chosen by its cost a probe, what is paid once put aside."""
+
     def __init__(self, stats: Stats, choice: Choice | None = None):
         self.costs = Costs(stats)
         self.s, self.choice = stats, choice or Choice()
         self._memo: dict = {}
 
-    def best(self, node: Node, a: float | None = None, b: float | None = None) -> Plan:
+    def best(self, node: Node, a: float | None = None, b: float | None = None, times: float = 1.0) -> Plan:
         a, b = (self.s.n if x is None else x for x in (a, b))
-        key = (node, round(a, 3), round(b, 3))
+        often = max(0, round(math.log(max(times, 1.0), 8)))  # how often it is probed matters roughly only
+        key = (node, round(a, 3), round(b, 3), often)
         if key not in self._memo:
-            plans = list(self._plans(node, a, b))
-            self._memo[key] = min(plans, key=lambda p: p.cost)
+            plans = list(self._plans(node, a, b, 8.0**often))
+            self._memo[key] = min(plans, key=lambda p: repeated(p, 8.0**often))
         return self._memo[key]
 
-    def _made(self, op: str, node: Node, kids: tuple[Plan, ...], cost: float, a: float, b: float) -> Plan:
+    def _made(self, op: str, node: Node, kids: tuple[Plan, ...], cost: float, a: float, b: float, once: float) -> Plan:
         rows = self.costs.card(node, a, b)
-        return Plan(op, node, kids, cost + self.costs.post(node, rows), rows)
+        return Plan(op, node, kids, cost + self.costs.post(node, rows), rows, once)
 
-    def _plans(self, node: Node, a: float, b: float) -> Iterator[Plan]:
+    def _plans(self, node: Node, a: float, b: float, times: float = 1.0) -> Iterator[Plan]:
         c, w = self.costs, self.s.weights
         if node.kind == "leaf":
             for op in scan_ops(node, self.choice.share):
-                yield self._made(op, node, (), c.scan(op, node, a, b), a, b)
+                cost, once = c.scan(op, node, a, b)
+                yield self._made(op, node, (), cost, a, b, once)
         elif node.kind == "either":
-            kids = tuple(self.best(k, a, b) for k in node.kids)
+            kids = tuple(self.best(k, a, b, times) for k in node.kids)
             rows = sum(k.rows for k in kids) + c.card(node, a, b)
-            yield self._made("either_merge", node, kids, w["either_merge"] * rows + sum(k.cost for k in kids), a, b)
+            yield self._made("either_merge", node, kids, w["either_merge"] * rows + sum(k.cost for k in kids), a, b, sum(k.once for k in kids))
         elif node.kind == "neg":
-            kid = self.best(node.kids[0], a, b)
+            kid = self.best(node.kids[0], a, b, times)
             out = c.card(node, a, b)
-            yield self._made("not_materialized", node, (kid,), w["not_materialized"] * (kid.rows + out) + kid.cost, a, b)
+            yield self._made("not_materialized", node, (kid,), w["not_materialized"] * (kid.rows + out) + kid.cost, a, b, kid.once)
             if self.choice.probe:
-                one = self.best(node.kids[0], 1, 1)
-                yield self._made("not_probe", node, (one,), w["not_probe"] * (one.rows + out) + c.card_in(node, a, b) * one.cost / max(one.rows, 1), a, b)
+                probes = c.card_in(node, a, b) / max(c.card(node.kids[0], 1, 1), 1)
+                one = self.best(node.kids[0], 1, 1, times * probes)
+                yield self._made("not_probe", node, (one,), w["not_probe"] * (one.rows + out) + repeated(one, probes), a, b, one.once)
         elif node.kind == "rep":
             m = junction_size(a, b, self.s.n)
-            kid = self.best(node.kids[0], m, m)
-            yield self._made("repeat_materialized", node, (kid,), w["repeat_materialized"] * (kid.rows + c.card(node, a, b)) + kid.cost, a, b)
+            kid = self.best(node.kids[0], m, m, times)
+            yield self._made("repeat_materialized", node, (kid,), w["repeat_materialized"] * (kid.rows + c.card(node, a, b)) + kid.cost, a, b, kid.once)
         elif node.kind == "chain":
             for at in range(1, len(node.kids)):
                 left = part(node, node.kids[:at], False)
                 right = part(node, node.kids[at:], False)
-                yield from self._chain(node, left, right, a, b)
+                yield from self._chain(node, left, right, a, b, times)
             if self.choice.gap:
                 for at in range(1, len(node.kids) - 1):
                     if node.kids[at].always and not node.points_only:
-                        yield self._gap(node, at, a, b)
+                        yield self._gap(node, at, a, b, times)
         else:
             for some in _splits(len(node.kids)):
                 left = part(node, tuple(node.kids[x] for x in some), False)
                 right = part(node, tuple(k for x, k in enumerate(node.kids) if x not in some), False)
-                yield from self._both(node, left, right, a, b)
+                yield from self._both(node, left, right, a, b, times)
 
-    def _chain(self, node: Node, left: Node, right: Node, a: float, b: float) -> Iterator[Plan]:
+    def _chain(self, node: Node, left: Node, right: Node, a: float, b: float, times: float) -> Iterator[Plan]:
         c, w = self.costs, self.s.weights
         m, out = junction_size(a, b, self.s.n), self.costs.card(node, a, b)
-        l, r = self.best(left, a, m), self.best(right, m, b)
+        l, r = self.best(left, a, m, times), self.best(right, m, b, times)
         crossed = crossing(node, left, right)
         if not crossed or not self.choice.probe:
-            yield self._made("chain_merge", node, (l, r), w["chain_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b)
+            yield self._made("chain_merge", node, (l, r), w["chain_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b, l.once + r.once)
         if self.choice.probe:
-            probed = self.best(right, 1, b)
-            yield self._made("chain_probe_right", node, (l, probed), w["chain_probe_right"] * (l.rows + out) + l.cost + expected_distinct(l.rows, m) * probed.cost, a, b)
-            probed = self.best(left, a, 1)
+            probes = expected_distinct(l.rows, m)
+            probed = self.best(right, 1, b, times * probes)
+            yield self._made("chain_probe_right", node, (l, probed), w["chain_probe_right"] * (l.rows + out) + l.cost + repeated(probed, probes), a, b, l.once + probed.once)
             if not crossed:
-                yield self._made("chain_probe_left", node, (probed, r), w["chain_probe_left"] * (r.rows + out) + r.cost + expected_distinct(r.rows, m) * probed.cost, a, b)
+                probes = expected_distinct(r.rows, m)
+                probed = self.best(left, a, 1, times * probes)
+                yield self._made("chain_probe_left", node, (probed, r), w["chain_probe_left"] * (r.rows + out) + r.cost + repeated(probed, probes), a, b, r.once + probed.once)
         if self.choice.pad and left.always and not right.points_only:
-            yield self._made("chain_pad_left", node, (self.best(left, 1, 1), r), w["chain_pad_left"] * (r.rows + out) + r.cost, a, b)
+            yield self._made("chain_pad_left", node, (self.best(left, 1, 1), r), w["chain_pad_left"] * (r.rows + out) + r.cost, a, b, r.once)
         if self.choice.pad and right.always and not left.points_only:
-            yield self._made("chain_pad_right", node, (l, self.best(right, 1, 1)), w["chain_pad_right"] * (l.rows + out) + l.cost, a, b)
+            yield self._made("chain_pad_right", node, (l, self.best(right, 1, 1)), w["chain_pad_right"] * (l.rows + out) + l.cost, a, b, l.once)
 
-    def _gap(self, node: Node, at: int, a: float, b: float) -> Plan:
+    def _gap(self, node: Node, at: int, a: float, b: float, times: float) -> Plan:
         m, out = junction_size(a, b, self.s.n), self.costs.card(node, a, b)
-        l = self.best(part(node, node.kids[:at], False), a, m)
-        r = self.best(part(node, node.kids[at + 1 :], False), m, b)
+        l = self.best(part(node, node.kids[:at], False), a, m, times)
+        r = self.best(part(node, node.kids[at + 1 :], False), m, b, times)
         middle = self.best(node.kids[at], 1, 1)
-        return self._made("chain_gap", node, (l, middle, r), self.s.weights["chain_gap"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b)
+        return self._made("chain_gap", node, (l, middle, r), self.s.weights["chain_gap"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b, l.once + r.once)
 
-    def _both(self, node: Node, left: Node, right: Node, a: float, b: float) -> Iterator[Plan]:
+    def _both(self, node: Node, left: Node, right: Node, a: float, b: float, times: float) -> Iterator[Plan]:
         c, w = self.costs, self.s.weights
         out = c.card(node, a, b)
-        l, r = self.best(left, a, b), self.best(right, a, b)
+        l, r = self.best(left, a, b, times), self.best(right, a, b, times)
         crossed = crossing(node, left, right)
         if not crossed or not self.choice.probe:
-            yield self._made("both_merge", node, (l, r), w["both_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b)
+            yield self._made("both_merge", node, (l, r), w["both_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b, l.once + r.once)
         if self.choice.probe:
             sel = max(c.window(node, 1, 1), 1e-9)
             rows_l, rows_r = c.probes(left, a, b), c.probes(right, a, b)
-            yield self._made("both_probe_right", node, (l, probed := self.best(right, 1, 1)), w["both_probe_right"] * (rows_l + out) + l.cost + rows_l * probed.cost / sel, a, b)
+            probed = self.best(right, 1, 1, times * rows_l / sel)
+            yield self._made("both_probe_right", node, (l, probed), w["both_probe_right"] * (rows_l + out) + l.cost + repeated(probed, rows_l / sel), a, b, l.once + probed.once)
             if not crossed:
-                yield self._made("both_probe_left", node, (probed := self.best(left, 1, 1), r), w["both_probe_left"] * (rows_r + out) + r.cost + rows_r * probed.cost / sel, a, b)
+                probed = self.best(left, 1, 1, times * rows_r / sel)
+                yield self._made("both_probe_left", node, (probed, r), w["both_probe_left"] * (rows_r + out) + r.cost + repeated(probed, rows_r / sel), a, b, r.once + probed.once)
+
+
+def repeated(plan: Plan, times: float) -> float:
+    """The cost of running a plan so many times: what is paid once, and the rest as often."""
+    return plan.once + times * (plan.cost - plan.once)
 
 
 def scan_ops(node: Node, share: bool = True) -> list[str]:
@@ -220,44 +235,50 @@ def enumerate_plans(tree: Node, choice: Choice | None = None) -> Iterator[Plan]:
 
 def estimate(plan: Plan, stats: Stats, a: float | None = None, b: float | None = None) -> float:
     """Estimated cost of a given plan."""
-    o = Optimizer(stats)
-    c, w, n = o.costs, stats.weights, stats.n
+    c, w, n = Costs(stats), stats.weights, stats.n
 
-    def of(p: Plan, a: float, b: float) -> float:
+    def of(p: Plan, a: float, b: float) -> Plan:
+        """The plan with its cost over ranges of sizes a and b."""
         node, m = p.node, junction_size(a, b, n)
         out = c.card(node, a, b)
-        extra = c.post(node, out)
+
+        def made(cost: float, *kids: Plan) -> Plan:
+            return Plan(p.op, node, (), cost + c.post(node, out), out, sum(k.once for k in kids))
+
         if p.op.startswith("scan"):
-            return c.scan(p.op, node, a, b) + extra
+            cost, once = c.scan(p.op, node, a, b)
+            return Plan(p.op, node, (), cost + c.post(node, out), out, once)
         if p.op == "either_merge":
-            return w[p.op] * (sum(c.card(k.node, a, b) for k in p.kids) + out) + sum(of(k, a, b) for k in p.kids) + extra
-        if p.op == "not_materialized":
-            return w[p.op] * (c.card(p.kids[0].node, a, b) + out) + of(p.kids[0], a, b) + extra
+            kids = [of(k, a, b) for k in p.kids]
+            return made(w[p.op] * (sum(k.rows for k in kids) + out) + sum(k.cost for k in kids), *kids)
         if p.op == "not_probe":
-            one = c.card(p.kids[0].node, 1, 1)
-            return w[p.op] * (one + out) + c.card_in(node, a, b) * of(p.kids[0], 1, 1) / max(one, 1) + extra
-        if p.op == "repeat_materialized":
-            return w[p.op] * (c.card(p.kids[0].node, m, m) + out) + of(p.kids[0], m, m) + extra
-        l, r = p.kids[0], p.kids[-1]
+            one = of(p.kids[0], 1, 1)
+            return made(w[p.op] * (one.rows + out) + repeated(one, c.card_in(node, a, b) / max(one.rows, 1)), one)
+        if p.op in ("not_materialized", "repeat_materialized"):
+            kid = of(p.kids[0], a, b) if p.op == "not_materialized" else of(p.kids[0], m, m)
+            return made(w[p.op] * (kid.rows + out) + kid.cost, kid)
         if p.op.startswith("chain"):
-            rows_l, rows_r = c.card(l.node, a, m), c.card(r.node, m, b)
+            left, right = p.kids[0], p.kids[-1]
+            l, r = of(left, a, m), of(right, m, b)
             if p.op in ("chain_merge", "chain_gap"):
-                return w[p.op] * (rows_l + rows_r + out) + of(l, a, m) + of(r, m, b) + extra
-            if p.op in ("chain_probe_right",):
-                return w[p.op] * (rows_l + out) + of(l, a, m) + expected_distinct(rows_l, m) * of(r, 1, b) + extra
+                return made(w[p.op] * (l.rows + r.rows + out) + l.cost + r.cost, l, r)
+            if p.op == "chain_probe_right":
+                probed = of(right, 1, b)
+                return made(w[p.op] * (l.rows + out) + l.cost + repeated(probed, expected_distinct(l.rows, m)), l, probed)
             if p.op == "chain_probe_left":
-                return w[p.op] * (rows_r + out) + of(r, m, b) + expected_distinct(rows_r, m) * of(l, a, 1) + extra
-            core, rows = (r, rows_r) if p.op == "chain_pad_left" else (l, rows_l)
-            return w[p.op] * (rows + out) + (of(core, m, b) if core is r else of(core, a, m)) + extra
-        rows_l, rows_r, sel = c.card(l.node, a, b), c.card(r.node, a, b), max(c.window(node, 1, 1), 1e-9)
+                probed = of(left, a, 1)
+                return made(w[p.op] * (r.rows + out) + r.cost + repeated(probed, expected_distinct(r.rows, m)), r, probed)
+            core = r if p.op == "chain_pad_left" else l
+            return made(w[p.op] * (core.rows + out) + core.cost, core)
+        left, right = p.kids
+        l, r, sel = of(left, a, b), of(right, a, b), max(c.window(node, 1, 1), 1e-9)
         if p.op == "both_merge":
-            return w[p.op] * (rows_l + rows_r + out) + of(l, a, b) + of(r, a, b) + extra
-        rows_l, rows_r = c.probes(l.node, a, b), c.probes(r.node, a, b)
-        if p.op == "both_probe_right":
-            return w[p.op] * (rows_l + out) + of(l, a, b) + rows_l * of(r, 1, 1) / sel + extra
-        return w[p.op] * (rows_r + out) + of(r, a, b) + rows_r * of(l, 1, 1) / sel + extra
+            return made(w[p.op] * (l.rows + r.rows + out) + l.cost + r.cost, l, r)
+        first, second = (l, of(right, 1, 1)) if p.op == "both_probe_right" else (r, of(left, 1, 1))
+        rows = c.probes(first.node, a, b)
+        return made(w[p.op] * (rows + out) + first.cost + repeated(second, rows / sel), first, second)
 
-    return of(plan, n if a is None else a, n if b is None else b)
+    return of(plan, n if a is None else a, n if b is None else b).cost
 
 
 def check_refs(plan: Plan) -> None:

@@ -21,6 +21,7 @@ class Plan:
     kids: tuple[Plan, ...] = ()
     cost: float = field(default=0.0, compare=False)
     rows: float = field(default=0.0, compare=False)
+    once: float = field(default=0.0, compare=False)  # the part of the cost that is paid once, however often the plan is probed
 
     def walk(self) -> Iterator[Plan]:
         yield self

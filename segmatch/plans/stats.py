@@ -2,54 +2,77 @@
 
 from __future__ import annotations
 
+import functools
 import time
 from collections.abc import Callable
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.aggregates import REGISTRY, Block
 from ..functions.evaluate import aggregates_of, holds
 from ..lang.expr import TRUE
-from ..operators.chunks import numbers
+from ..operators.chunks import CHUNK, changes, dealt, numbers, run_blocks
 from ..operators.kernel import ALL, Kernel
 from .cost import AGGREGATE_WEIGHTS, OPERATOR_WEIGHTS, Stats
-from .logical import Node
+from .logical import Node, context, reach
 
-#: Rows of the sampled series that reach the driver at most.
-SAMPLE_ROWS = 20_000
 SAMPLE_SEGMENTS = 4_000
+#: Series are told apart by a hash into so many buckets, of each of which one may be sampled.
+KEY_BUCKETS = 4_096
+#: Of longer samples so many chunks are read, chosen by a hash.
+SAMPLE_CHUNKS = 64
 
 
 def series_stats(series: DataFrame, by: list[str]) -> tuple[float, float]:
     """Number of series and their mean length."""
-    r = series.groupBy(*by).count().agg(F.count("*").alias("k"), F.avg("count").alias("n")).first() if by else series.agg(F.lit(1).alias("k"), F.count("*").alias("n")).first()
-    return float(r.k or 0), float(r.n or 0)
+    k, n, _ = overview(series, by, 0)
+    return k, n
 
 
-def sample_rows(series: DataFrame, by: list[str], n_series: int = 5) -> DataFrame:
-    """Rows of the series whose keys have the smallest hashes."""
+def overview(series: DataFrame, by: list[str], n_series: int) -> tuple[float, float, list[tuple]]:
+    """Number of series, their mean length, and (key..., rows) of up to ``n_series`` of them, in one pass.
+
+    The sample is the series with the smallest hash of each bucket of hashes, so what
+    reaches the driver is bounded; two series of one bucket are not both sampled.
+    """
     if not by:
-        return series.where(F.col("i") < SAMPLE_ROWS)
+        n = float(series.count())
+        return (1.0 if n else 0.0), n, [(int(n),)] if n else []
     h = F.xxhash64(*[F.col(c) for c in by])
-    keys = series.select(*by).distinct().orderBy(h).limit(n_series)
-    return series.join(F.broadcast(keys), by)
-
-
-def block_of(series: DataFrame, by: list[str]) -> Block:
-    """A bounded sample of rows as a block on the driver."""
-    table = series.limit(SAMPLE_ROWS).orderBy(*by, "i").toArrow()
+    sizes = series.groupBy(*by).agg(F.count("*").alias("_n"))
+    buckets = sizes.groupBy(F.pmod(h, F.lit(KEY_BUCKETS)).alias("b")).agg(F.count("*").alias("k"), F.sum("_n").alias("n"), F.min_by(F.struct(*by, "_n"), h).alias("least"), F.min(h).alias("h"))
+    rows = sorted(buckets.collect(), key=lambda r: r.h)
+    k, n = sum(r.k for r in rows), sum(r.n for r in rows)
+    return float(k), float(n) / max(1, k), [tuple(r.least) for r in rows[:n_series]]
+
+
+def sample_rows(series: DataFrame, by: list[str], picked: list[tuple]) -> DataFrame:
+    """Rows of the picked series; of very long ones some chunks."""
+    if by and len(by) == 1:
+        rows = series.where(F.col(by[0]).isin([p[0] for p in picked]) | (F.col(by[0]).isNull() if any(p[0] is None for p in picked) else F.lit(False)))
+    elif by:
+        rows = series.where(functools.reduce(lambda a, c: a | c, [functools.reduce(lambda x, y: x & y, [F.col(c).eqNullSafe(F.lit(v)) for c, v in zip(by, p, strict=False)]) for p in picked] or [F.lit(False)]))
+    else:
+        rows = series
+    total = sum(p[-1] for p in picked)
+    if total > SAMPLE_CHUNKS * CHUNK:
+        share = int((1 << 20) * SAMPLE_CHUNKS * CHUNK / total)
+        rows = rows.where(F.pmod(F.xxhash64(*[F.col(c) for c in by], F.floor(F.col("i") / CHUNK)), F.lit(1 << 20)) <= share)
+    return rows
+
+
+def block_of(series: DataFrame, by: list[str], rows: int = 20_000) -> Block:
+    """The first rows of whole series, in order of a hash of their keys, as a block on the driver."""
+    table = series.orderBy(F.xxhash64(*[F.col(c) for c in by]) if by else F.lit(0), *by, "i").limit(rows).toArrow()
     names = [c for c in table.column_names if c not in by]
     key = np.zeros(table.num_rows, np.int64)
     for c in by:
         v = numbers(table[c])
         key[1:] += np.cumsum(v[1:] != v[:-1])
-    gap = np.zeros(table.num_rows, np.int64)
-    if table.num_rows:
-        i = numbers(table["i"])
-        gap[1:] = np.cumsum((key[1:] == key[:-1]) & (i[1:] != i[:-1] + 1))
-    return Block.of(key * (table.num_rows + 1) + gap, {c: numbers(table[c]) for c in names})
+    return Block.of(key, {c: numbers(table[c]) for c in names})
 
 
 def leaves(node: Node) -> list[Node]:
@@ -57,20 +80,47 @@ def leaves(node: Node) -> list[Node]:
 
 
 def sample_stats(series: DataFrame, tree: Node, by: list[str], n_series: int = 5, n_segments: int = SAMPLE_SEGMENTS, seed: int = 7, use_index: bool = True) -> Stats:
-    """Selectivity and mean length of each leaf, from segments of a few series."""
-    k, n = series_stats(series, by)
-    block = block_of(sample_rows(series, by, n_series), by)
-    out = stats_of_block(block, tree, n_segments, seed, use_index)
+    """Selectivity and mean length of each leaf, from segments of ``n_series`` series drawn where their rows are.
+
+    One pass over the series counts them, another reads the picked ones; tasks draw
+    from their own blocks, and send a few numbers for each leaf.
+    """
+    k, n, picked = overview(series, by, n_series)
+    total = max(1, sum(p[-1] for p in picked))
+
+    def draw(table: pa.Table) -> pa.Table:
+        starts = changes(table, [*by, "chunk"])
+        which = np.zeros(table.num_rows, np.int64)
+        which[starts] = 1
+        block = Block.of(np.cumsum(which) - 1, {c: numbers(table[c]) for c in table.column_names if c not in by and c != "chunk"})
+        drawn = draws(block, tree, max(64, n_segments * block.size // total), seed, use_index)
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*drawn, strict=True), (pa.string(), *[pa.float64()] * 4), strict=True)], names=["leaf", "weight", "drawn", "passed", "rows"])
+
+    far = reach(tree)
+    sampled = sample_rows(series, by, picked)
+    got = dealt(sampled, by, 0 if far is None else min(far, CHUNK), context(tree)).mapInArrow(run_blocks(draw, by), "leaf string, weight double, drawn double, passed double, rows double").collect() if picked else []
+    out = combined([tuple(r) for r in got])
     out.n, out.series = max(1.0, n), k
     return out
 
 
 def stats_of_block(block: Block, tree: Node, n_segments: int = SAMPLE_SEGMENTS, seed: int = 7, use_index: bool = True) -> Stats:
+    out = combined(draws(block, tree, n_segments, seed, use_index))
+    out.n = float(np.mean(block.last - block.first + 1)) if block.size else 1.0
+    return out
+
+
+Draw = tuple[str, float, float, float, float]  # leaf, starts it stands for, segments drawn, passed (less than 0: no condition), their rows
+
+
+def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool) -> list[Draw]:
+    """For each leaf what a sample of the block's segments gives; under the name "" steps and the time they take."""
     rng = np.random.default_rng(seed)
     t = block.columns.get("t")
-    inner = np.arange(block.size) < block.last
-    spacing = float(np.mean(np.diff(t.astype(np.int64))[inner[:-1]])) if t is not None and inner[:-1].any() else None
-    out = Stats(n=float(np.mean(block.last - block.first + 1)) if block.size else 1.0, spacing=spacing)
+    inner = np.flatnonzero(np.arange(block.size) < block.last)
+    out: list[Draw] = []
+    if t is not None and len(inner) and t.dtype.kind in "iu":
+        out.append(("", float(len(inner)), float((t[inner + 1] - t[inner]).astype(float).sum()), -1.0, 0.0))
     kernel = Kernel(block, set(), use_index)
     for leaf in leaves(tree):
         if not block.size:
@@ -83,11 +133,26 @@ def stats_of_block(block: Block, tree: Node, n_segments: int = SAMPLE_SEGMENTS,
         if len(every) > n_segments:
             every = every.at(np.sort(rng.choice(len(every), n_segments, replace=False)))
         if len(every):
-            out.mean_rows[leaf.name] = float((every.j - every.i + 1).mean())
+            passed = -1.0
             if leaf.cond != TRUE:
                 share = use_index and not any(REGISTRY[c.name].build_shape == "quadratic" for c in aggregates_of(leaf.cond))
-                good = holds(leaf.cond, block, leaf.name, every.i, every.j, {}, share)
-                out.selectivity[leaf.name] = (float(good.sum()) + 0.5) / (len(every) + 1)
+                passed = float(holds(leaf.cond, block, leaf.name, every.i, every.j, {}, share).sum())
+            out.append((leaf.name, float(block.size), float(len(every)), passed, float((every.j - every.i + 1).sum())))
+    return out
+
+
+def combined(drawn: list[Draw]) -> Stats:
+    """Statistics from what was drawn in each block, weighted by the blocks' sizes."""
+    out = Stats()
+    steps = [d for d in drawn if d[0] == ""]
+    out.spacing = sum(d[2] for d in steps) / sum(d[1] for d in steps) if steps else None
+    for name in dict.fromkeys(d[0] for d in drawn if d[0]):
+        own = [d for d in drawn if d[0] == name]
+        weight, segments = sum(d[1] for d in own), sum(d[2] for d in own)
+        out.mean_rows[name] = sum(d[1] * d[4] / d[2] for d in own) / weight
+        if own[0][3] >= 0:
+            share = sum(d[1] * d[3] / d[2] for d in own) / weight
+            out.selectivity[name] = (share * segments + 0.5) / (segments + 1)
     return out
 
 

@@ -12,6 +12,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..operators.chunks import micros
+from ..runtime import stage
+
+#: A day in microseconds.
+DAY = 86_400_000_000
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 
@@ -32,26 +37,51 @@ def register(spark: SparkSession, sf_dir: str) -> None:
 
 @dataclass(frozen=True)
 class SeriesSpec:
-    """How rows become series: by (none: one series), order, and a tiebreak that makes the order total."""
+    """How rows become series: by (none: one series), order, and a tiebreak that makes the order total.
+
+    ``block``, a length of time in microseconds, is for series too long for one task:
+    positions are then counted in blocks of the first order column.
+    """
 
     by: tuple[str, ...] = ("key",)
     order: tuple[str, ...] = ("t",)
     tiebreak: tuple[str, ...] = ()
+    block: int | None = None
 
 
 def index(df: DataFrame, spec: SeriesSpec, out: str = "i") -> DataFrame:
     """Add positions from 0 inside each series."""
     order = [*spec.order, *spec.tiebreak]
+    if spec.block:
+        return index_blocks(df, list(spec.by), order, spec.block, out)
     if spec.by:
         w = Window.partitionBy(*spec.by).orderBy(*order)
         return df.withColumn(out, (F.row_number().over(w) - 1).cast("long"))
     return index_single(df, order, out)
 
 
+def index_blocks(df: DataFrame, by: list[str], order: list[str], block: int, out: str = "i", sums: dict[str, Column] | None = None) -> DataFrame:
+    """Positions (and running sums) of series of any length: no task holds more than one block of one series.
+
+    Blocks are stretches of time; what lies before a block comes from one row for
+    each block. The rows are shuffled once, for their local numbers and the join alike.
+    """
+    sums = sums or {}
+    d = df.withColumn("_block", F.coalesce(F.floor(micros(df, order[0]) / F.lit(block)), F.lit(-(1 << 62)))).withColumns({f"_x_{c}": e for c, e in sums.items()})
+    totals = d.groupBy(*by, "_block").agg(F.count("*").alias("_n"), *[F.sum(f"_x_{c}").alias(f"_s_{c}") for c in sums])
+    earlier = (Window.partitionBy(*by) if by else Window.partitionBy(F.lit(0))).orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
+    before = totals.select(*by, "_block", *[F.coalesce(F.sum(f"_{c}").over(earlier), F.lit(0)).alias(f"_off_{c}") for c in ("n", *(f"s_{c}" for c in sums))])
+    here = Window.partitionBy(*by, "_block").orderBy(*order)
+    d = d.withColumn(out, F.row_number().over(here) - 1).withColumns({c: F.sum(f"_x_{c}").over(here.rowsBetween(Window.unboundedPreceding, 0)) for c in sums})
+    d = d.join(before, [*by, "_block"])
+    d = d.withColumn(out, (F.col(out) + F.col("_off_n")).cast("long")).withColumns({c: F.coalesce(F.col(c), F.lit(0)) + F.col(f"_off_s_{c}") for c in sums})
+    return d.drop("_block", "_off_n", *[f"{p}{c}" for p in ("_x_", "_off_s_") for c in sums])
+
+
 def index_single(df: DataFrame, order: list[str], out: str = "i") -> DataFrame:
     """Positions of one long series without a task that holds it: ranges of the order, their counts, local numbers."""
-    # the range's number is part of the row, so both uses see the same ranges
-    ranged = df.repartitionByRange(*[F.col(c) for c in order]).withColumn("_range", F.spark_partition_id()).persist()
+    # ranges come from a sample, so they are written down once for both uses
+    ranged = stage(df.repartitionByRange(*[F.col(c) for c in order]).withColumn("_range", F.spark_partition_id()), "ranges")
     sizes = ranged.groupBy("_range").agg(F.count("*").alias("_n"))
     before = sizes.select("_range", F.coalesce(F.sum("_n").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_off"))
     local = F.row_number().over(Window.partitionBy("_range").orderBy(*order)) - 1
@@ -112,11 +142,10 @@ def cents(column: str) -> Column:
 
 
 def walk_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+    # a user may have any share of all events, so positions and sums are taken in blocks of ten days
     e = load(spark, sf_dir, "events", ["user_id", "ts", "event_id", "value"])
-    order = ["ts", "event_id"]
-    out = e.withColumn("v", F.lit(250000) + running_sum(cents("value") - 4963, ["user_id"], order))
-    out = index(out, SeriesSpec(("user_id",), ("ts",), ("event_id",)))
-    return out.select(F.col("user_id").alias("key"), "i", F.col("ts").alias("t"), F.col("v").cast("long").alias("v"))
+    out = index_blocks(e, ["user_id"], ["ts", "event_id"], 10 * DAY, sums={"w": cents("value") - 4963})
+    return out.select(F.col("user_id").alias("key"), "i", F.col("ts").alias("t"), (F.lit(250000) + F.col("w")).cast("long").alias("v"))
 
 
 def walk_supp(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -149,7 +178,7 @@ def smooth_global(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stream_global(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = load(spark, sf_dir, "events", ["ts", "event_id", "user_id", "value"])
-    e = index_single(e, ["ts", "event_id"])
+    e = index_blocks(e, [], ["ts", "event_id"], DAY // 24)
     return e.select(F.lit(0).cast("long").alias("key"), "i", F.col("ts").alias("t"), F.col("user_id").cast("long").alias("ticker"), cents("value").alias("v"))
 
 

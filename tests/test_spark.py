@@ -138,3 +138,45 @@ def test_sinks(spark, tmp_path, sf01):
 
         assert load_as(spark, str(tmp_path / fmt), fmt, s.schema if fmt != "orc" else None).count() == s.count()
     materialize(s)
+
+
+def test_time_chunks_hold_a_burst_and_copy_rows_twice_at_most(spark):
+    from segmatch.lang.pattern import Builder, both, time_window
+    from segmatch.operators.chunks import cut_by_time
+
+    # one key has all its rows in a second, another is long and even
+    rows = [(1, k, 1_000_000 + k) for k in range(300)] + [(2, k, 1_000_000 * k) for k in range(2000)]
+    s = spark.createDataFrame(rows, "key long, i long, t long").withColumn("v", F.expr("(i * 7919) % 101"))
+    b = Builder()
+    query = b.query(both(b.segment("UP", wl.last("UP") > wl.first("UP") + 98), b.window("W", time_window(1, 3, "SECOND"))))
+    t = {1: [r[2] for r in rows if r[0] == 1], 2: [r[2] for r in rows if r[0] == 2]}
+    v = [(k * 7919) % 101 for k in range(2000)]
+    want = {(key, i, j) for key, at in t.items() for i in range(len(at)) for j in range(i, len(at)) if at[j] - at[i] <= 3_000_000 and 1_000_000 <= at[j] - at[i] and v[j] > v[i] + 98}
+    for chunk in (4, 64, 1 << 16):
+        assert {tuple(r) for r in find(s, query, chunk=chunk).collect()} == want
+    assert cut_by_time(s, 3_000_000, 3_000_000).count() <= 2 * s.count()
+
+
+def test_positions_in_blocks(spark):
+    from segmatch.sources.series import SeriesSpec, index, index_blocks
+
+    df = spark.createDataFrame([(k % 3 if k % 2 else 0, k // 5, k, (k * 31) % 17) for k in range(500)], "key long, t long, e long, x long")
+    got = index_blocks(df, ["key"], ["t", "e"], 7, sums={"w": F.col("x")}).select("key", "e", "i", "w")
+    plain = index(df, SeriesSpec(tiebreak=("e",))).withColumn("w", F.expr("sum(x) over (partition by key order by t, e rows unbounded preceding)")).select("key", "e", "i", "w")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, plain.collect()))
+    assert [r.i for r in index(df, SeriesSpec((), ("t",), ("e",), block=9)).orderBy("e").collect()] == list(range(500))
+
+
+def test_statistics_are_drawn_on_the_executors(spark, sf01):
+    from segmatch.functions.aggregates import Block
+    from segmatch.plans.stats import block_of, overview, stats_of_block
+
+    s = registry.series(spark, sf01, "walk_supp").cache()
+    tree = prepare(wl.w_vee())
+    k, n, picked = overview(s, ["key"], 7)
+    assert k == s.select("key").distinct().count() and abs(n * k - s.count()) < 1e-6 and len(picked) == 7
+    drawn = sample_stats(s, tree, ["key"], n_series=100, n_segments=40_000)
+    whole = stats_of_block(block_of(s, ["key"], 1 << 30), tree, 200_000)
+    assert isinstance(block_of(s, ["key"], 100), Block) and block_of(s, ["key"], 100).size == 100
+    for name in ("DOWN", "UP"):
+        assert abs(drawn.selectivity[name] - whole.selectivity[name]) < 0.02 and abs(drawn.mean_rows[name] - whole.mean_rows[name]) < 0.6
