@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import ctypes
 import inspect
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -18,7 +17,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from ..runtime import ship
+from ..runtime import shared_dir, ship, stage, unstage
+
+__all__ = ["crc_mod", "gapless_rank", "join_totals", "prepare", "schema_of", "shared_dir", "shuffle_parts", "stage", "table", "trimmed", "unstage", "whole_row"]
 
 #: Arrow batches hold at most so many rows, so that a run of long texts stays small in a Python worker.
 ROWS_PER_BATCH = 512
@@ -64,45 +65,6 @@ def prepare(spark: SparkSession) -> None:
         spark.conf.set(key, str(ROWS_PER_BATCH))
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; only in local mode, and where none is set, one under /tmp."""
-    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not where:
-        if not spark.sparkContext.master.startswith("local"):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-        where = f"/tmp/checkpoints/{spark.sparkContext.applicationId}"
-    return where.rstrip("/")
-
-
-def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts the lineage, computes it once.
-
-    The session's codec is kept: zstd writers hold native memory outside the heap
-    until they are collected, which adds up over hundreds of small files. What is
-    written goes at the latest when the driver ends; ``unstage`` does so before.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    fs, at = _place(spark, path)
-    fs.deleteOnExit(at)
-    staged = spark.read.schema(df.schema).parquet(path)
-    staged._staged_at = path
-    return staged
-
-
-def unstage(*staged: DataFrame) -> None:
-    """Remove staged tables that nothing reads any more."""
-    for df in staged:
-        fs, at = _place(df.sparkSession, df._staged_at)
-        fs.delete(at, True)
-
-
-def _place(spark: SparkSession, path: str):
-    at = spark._jvm.org.apache.hadoop.fs.Path(path)
-    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
-
-
 def shuffle_parts(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
 
