@@ -8,14 +8,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .functions.aggregates import Block
+from .functions.aggregates import Block, registered, use
 from .functions.evaluate import _value
+from .lang.expr import calls
 from .lang.parser import parse_query
 from .lang.pattern import Query, Window
 from .operators.chunks import CHUNK, changes, dealt, dealt_by_time, micros, numbers, run_blocks
 from .operators.kernel import Kernel
 from .plans.cost import Stats
-from .plans.logical import Node, context, needed_bindings, prepare, reach, unsatisfiable
+from .plans.logical import Node, context, functions_of, needed_bindings, prepare, reach, unsatisfiable
 from .plans.optimizer import plan_by_name
 from .plans.physical import Plan
 from .plans.stats import sample_stats
@@ -62,7 +63,10 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
     if unsatisfiable(tree):
         return spark.createDataFrame([], schema)
 
+    users = registered(functions_of(tree) | {c.name for e in query.measures.values() for c in calls(e)})
+
     def search(table: pa.Table) -> pa.Table:
+        use(users)
         return search_block(table, by, chosen, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [], (hi, width) if width else None)
 
     if width:
@@ -136,6 +140,31 @@ def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str
     return pa.table([x if isinstance(x, pa.ChunkedArray | pa.Array) else pa.array(np.asarray(x)) for x in result], names=names)
 
 
+def count_work(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",), plan: str | Plan = "auto", share: bool = True) -> DataFrame:
+    """(counter, n): rows that operators made and segments that conditions were evaluated on.
+
+    The halos of chunks are worked on as well, and counted.
+    """
+    query = parse_query(query) if isinstance(query, str) else query
+    ship(series.sparkSession)
+    tree, chosen, _ = planned(series, query, by, plan)
+    far, keep, users = reach(tree), needed_bindings(tree, set()), registered(functions_of(tree))
+
+    def work(table: pa.Table) -> pa.Table:
+        use(users)
+        starts = changes(table, [*by, "chunk"])
+        which = np.zeros(table.num_rows, np.int64)
+        which[starts] = 1
+        block = Block.of(np.cumsum(which) - 1, {c: numbers(table[c]) for c in table.column_names if c not in by and c != "chunk"})
+        block.reach = far
+        kernel = Kernel(block, keep, share)
+        kernel.run(chosen)
+        return pa.table([pa.array(list(kernel.counts), pa.string()), pa.array(list(kernel.counts.values()), pa.int64())], names=["counter", "n"])
+
+    found = dealt(series, list(by), far, context(tree)).mapInArrow(run_blocks(work, list(by)), "counter string, n long")
+    return found.groupBy("counter").agg(F.sum("n").alias("n"))
+
+
 def explain(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",), plan: str = "auto") -> str:
     """The rewritten tree and the plan with estimated rows and costs."""
     tree, chosen, stats = planned(series, query, by, plan)

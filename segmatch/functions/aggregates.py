@@ -352,3 +352,15 @@ def pair_corr(block: Block, i: np.ndarray, j: np.ndarray, p: np.ndarray, q: np.n
         start = p[part]
         out[part] = run(i[part], j[part])
     return out
+
+BUILT_IN = frozenset(REGISTRY)
+
+
+def registered(names: set[str]) -> dict[str, SegAggregate]:
+    """Users' aggregates among some names, to be sent along to the tasks that need them."""
+    return {n: REGISTRY[n] for n in names if n not in BUILT_IN and n in REGISTRY}
+
+
+def use(aggregates: dict[str, SegAggregate]) -> None:
+    """Make aggregates that were sent along known in a task."""
+    REGISTRY.update(aggregates)

@@ -198,41 +198,6 @@ add("agg_basic_direct", kernel(one(_basic, 2, 4), share=False), BASIC)
 add("agg_first_last", relational(one(lambda x: wl.difference(x) > 10000)), PAIRS + " SELECT key, i, j FROM a WHERE j - i BETWEEN 1 AND 5 AND v1 - v0 > 10000")
 
 
-def _user(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .functions.aggregates import register_user
-
-    # registered where the task runs as well: the function travels with the plan's closure
-    register_user("range_of", _range_of)
-    return series(spark, sf_dir, V).groupBy("key").applyInPandas(_user_segments, "key long, i long, j long")
-
-
-def _range_of(columns: dict, col: str = "v") -> float:
-    return float(columns[col].max() - columns[col].min())
-
-
-def _user_segments(pdf):
-    import pandas as pd
-
-    from .functions.aggregates import Block, register_user
-    from .functions.evaluate import holds
-
-    register_user("range_of", _range_of)
-    pdf = pdf.sort_values("i")
-    v = pdf["v"].to_numpy()
-    block = Block.of(pdf["key"].to_numpy(), {"v": v})
-    n = len(pdf)
-    pairs = [(a, a + d) for d in (2, 3) for a in range(max(0, n - d))]
-    if not pairs:
-        return pd.DataFrame({"key": [], "i": [], "j": []})
-    import numpy as np
-
-    i, j = (np.array(c) for c in zip(*pairs, strict=True))
-    ok = holds(Call("range_of", (Field("X", "v"),)) > 30000, block, "X", i, j, {}, False)
-    return pd.DataFrame({"key": pdf["key"].iloc[0], "i": i[ok], "j": j[ok]})
-
-
-add("agg_user", _user, f"WITH {_s()} SELECT p.key, p.i, q.i AS j FROM s AS p JOIN s AS q ON p.key = q.key AND q.i BETWEEN p.i + 2 AND p.i + 3 JOIN s AS m ON m.key = p.key AND m.i BETWEEN p.i AND q.i GROUP BY p.key, p.i, q.i HAVING max(m.v) - min(m.v) > 30000")
-
 # ---- rewrites and plans: the same matches
 
 

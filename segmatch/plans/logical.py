@@ -240,3 +240,10 @@ def context(n: Node) -> int:
 
     own = max([int(c.args[1].value) for c in calls(n.cond) if c.name == "outlier_score" and isinstance(c.args[1], Const)], default=0)
     return max([own, *(context(k) for k in n.kids)])
+
+
+def functions_of(n: Node) -> set[str]:
+    """Names of all functions in a tree's conditions."""
+    from ..lang.expr import calls
+
+    return {c.name for e in (n.cond, *[e for _, e in n.post]) for c in calls(e)}.union(*[functions_of(k) for k in n.kids])

@@ -11,13 +11,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.aggregates import REGISTRY, Block
+from ..functions.aggregates import REGISTRY, Block, registered, use
 from ..functions.evaluate import aggregates_of, holds
 from ..lang.expr import TRUE
 from ..operators.chunks import CHUNK, changes, dealt, numbers, run_blocks
 from ..operators.kernel import ALL, Kernel
 from .cost import AGGREGATE_WEIGHTS, OPERATOR_WEIGHTS, Stats
-from .logical import Node, context, reach
+from .logical import Node, context, functions_of, reach
 
 SAMPLE_SEGMENTS = 4_000
 #: Series are told apart by a hash into so many buckets, of each of which one may be sampled.
@@ -32,7 +32,7 @@ def series_stats(series: DataFrame, by: list[str]) -> tuple[float, float]:
     return k, n
 
 
-def overview(series: DataFrame, by: list[str], n_series: int) -> tuple[float, float, list[tuple]]:
+def overview(series: DataFrame, by: list[str], n_series: int | None) -> tuple[float, float, list[tuple]]:
     """Number of series, their mean length, and (key..., rows) of up to ``n_series`` of them, in one pass.
 
     The sample is the series with the smallest hash of each bucket of hashes, so what
@@ -79,25 +79,27 @@ def leaves(node: Node) -> list[Node]:
     return [node] if node.kind == "leaf" else [x for k in node.kids for x in leaves(k)]
 
 
-def sample_stats(series: DataFrame, tree: Node, by: list[str], n_series: int = 5, n_segments: int = SAMPLE_SEGMENTS, seed: int = 7, use_index: bool = True) -> Stats:
-    """Selectivity and mean length of each leaf, from segments of ``n_series`` series drawn where their rows are.
+def sample_stats(series: DataFrame, tree: Node, by: list[str], n_series: int | None = 5, n_segments: int = SAMPLE_SEGMENTS, seed: int = 7, use_index: bool = True, n_starts: int = 2000) -> Stats:
+    """Selectivity and mean length of each leaf, from segments of ``n_series`` series (None: all) drawn where their rows are.
 
     One pass over the series counts them, another reads the picked ones; tasks draw
     from their own blocks, and send a few numbers for each leaf.
     """
     k, n, picked = overview(series, by, n_series)
-    total = max(1, sum(p[-1] for p in picked))
+    total = max(1, sum(p[-1] for p in picked) if n_series is not None else int(k * n))
+    users = registered(functions_of(tree))
 
     def draw(table: pa.Table) -> pa.Table:
+        use(users)
         starts = changes(table, [*by, "chunk"])
         which = np.zeros(table.num_rows, np.int64)
         which[starts] = 1
         block = Block.of(np.cumsum(which) - 1, {c: numbers(table[c]) for c in table.column_names if c not in by and c != "chunk"})
-        drawn = draws(block, tree, max(64, n_segments * block.size // total), seed, use_index)
+        drawn = draws(block, tree, max(64, n_segments * block.size // total), seed, use_index, n_starts)
         return pa.table([pa.array(c, t) for c, t in zip(zip(*drawn, strict=True), (pa.string(), *[pa.float64()] * 4), strict=True)], names=["leaf", "weight", "drawn", "passed", "rows"])
 
     far = reach(tree)
-    sampled = sample_rows(series, by, picked)
+    sampled = series if n_series is None else sample_rows(series, by, picked)
     got = dealt(sampled, by, 0 if far is None else min(far, CHUNK), context(tree)).mapInArrow(run_blocks(draw, by), "leaf string, weight double, drawn double, passed double, rows double").collect() if picked else []
     out = combined([tuple(r) for r in got])
     out.n, out.series = max(1.0, n), k
@@ -110,10 +112,10 @@ def stats_of_block(block: Block, tree: Node, n_segments: int = SAMPLE_SEGMENTS,
     return out
 
 
-Draw = tuple[str, float, float, float, float]  # leaf, starts it stands for, segments drawn, passed (less than 0: no condition), their rows
+Draw = tuple[str, float, float, float, float]  # leaf, segments it stands for, segments drawn, passed (less than 0: no condition), their rows
 
 
-def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool) -> list[Draw]:
+def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool, n_starts: int = 2000) -> list[Draw]:
     """For each leaf what a sample of the block's segments gives; under the name "" steps and the time they take."""
     rng = np.random.default_rng(seed)
     t = block.columns.get("t")
@@ -126,10 +128,11 @@ def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool)
         if not block.size:
             continue
         # windows of some starts, then some of the segments
-        starts = rng.choice(block.size, min(block.size, 2000), replace=False)
+        starts = rng.choice(block.size, min(block.size, n_starts), replace=False)
         mask = np.zeros(block.size, bool)
         mask[starts] = True
         every = kernel._candidates(leaf, type(ALL)(starts=mask))
+        weight = len(every) * block.size / len(starts)  # the block's segments, as far as its starts tell
         if len(every) > n_segments:
             every = every.at(np.sort(rng.choice(len(every), n_segments, replace=False)))
         if len(every):
@@ -137,7 +140,7 @@ def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool)
             if leaf.cond != TRUE:
                 share = use_index and not any(REGISTRY[c.name].build_shape == "quadratic" for c in aggregates_of(leaf.cond))
                 passed = float(holds(leaf.cond, block, leaf.name, every.i, every.j, {}, share).sum())
-            out.append((leaf.name, float(block.size), float(len(every)), passed, float((every.j - every.i + 1).sum())))
+            out.append((leaf.name, weight, float(len(every)), passed, float((every.j - every.i + 1).sum())))
     return out
 
 

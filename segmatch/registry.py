@@ -43,4 +43,4 @@ for _k in (1, 3):
 _workload("w_cold_snap_fused", "w_cold_snap", fused=True)
 
 
-from . import operator_queries, support_queries  # noqa: E402, F401  they register their own
+from . import model_queries, operator_queries, support_queries  # noqa: E402, F401  they register their own
