@@ -194,6 +194,15 @@ def _from_planes(raw: bytes, at: int, n: int, size: int) -> np.ndarray:
     return wide.view("<u8")[:, 0]
 
 
+def _squeezed(raw: bytes) -> bytes:
+    """Records go over the shuffle compressed, since overlapping passages repeat much of each other."""
+    return np.int64(len(raw)).tobytes() + pa.compress(raw, codec="zstd", asbytes=True)
+
+
+def _spread(raw: bytes) -> bytes:
+    return pa.decompress(raw[8:], int(np.frombuffer(raw, "<i8", 1)[0]), codec="zstd", asbytes=True)
+
+
 def _write(columns: list[np.ndarray]) -> bytes:
     """Column after column; document keys once for each run of equal ones, and starts as steps from the one before.
 
@@ -278,7 +287,7 @@ def _deal(records: Records, buckets: int, turn: int) -> Iterator[pa.RecordBatch]
     out: list[list] = [[], []]
     for b, rows in _by_bucket([h, doc, text, first, number, flag], bucket):
         out[0].append(b)
-        out[1].append(_write(rows))
+        out[1].append(_squeezed(_write(rows)))
     yield pa.record_batch([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary())], names=["bucket", "raw"])
 
 
@@ -319,7 +328,7 @@ def _by_document(doc: np.ndarray, text: np.ndarray, payload: np.ndarray) -> pa.T
 
 def _repeated(table: pa.Table) -> pa.Table:
     """Records of one bucket whose anchor is in two documents."""
-    h, doc, text, first, number, flag = (np.concatenate(c) for c in zip(*map(_load, table["raw"].to_pylist()), strict=True))
+    h, doc, text, first, number, flag = (np.concatenate(c) for c in zip(*(_load(_spread(raw)) for raw in table["raw"].to_pylist()), strict=True))
     order = np.lexsort((doc, h))
     order = order[flag[order] != _THROUGH]
     keep = np.flatnonzero(flag == _THROUGH)
@@ -393,7 +402,7 @@ def _passage_task(buckets: int, width: int):
                     column.append(value)
         left = np.flatnonzero(~later)
         for b, (hh, dd, tt, ff, nn, pp) in _by_bucket([h[left], doc[left], text[left], first[left], number[left], passages[left]], _bucket_of(h[left], buckets)):
-            body = b"".join([np.int64(len(hh)).tobytes(), _planes(hh, 6), _planes(dd, 8), _planes(tt, 8), _planes(ff, 4), nn.astype("u1").tobytes(), np.ascontiguousarray(pp).tobytes()])
+            body = _squeezed(b"".join([np.int64(len(hh)).tobytes(), _planes(hh, 6), _planes(dd, 8), _planes(tt, 8), _planes(ff, 4), nn.astype("u1").tobytes(), np.ascontiguousarray(pp).tobytes()]))
             for column, value in zip(out, (b, None, None, None, body), strict=True):
                 column.append(value)
         yield pa.record_batch([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "doc", "th", "marks", "body"])
@@ -436,7 +445,7 @@ def _mark(width: int):
         bodies = [b for b in table["body"].to_pylist() if b is not None]
         if not bodies:
             return done
-        h, doc, text, first, number, passages = (np.concatenate(c) for c in zip(*map(read, bodies), strict=True))
+        h, doc, text, first, number, passages = (np.concatenate(c) for c in zip(*(read(_spread(b)) for b in bodies), strict=True))
         first, length = first.astype(np.int64), number.astype(np.int64) + width - 1
         order, new = _same_passage(h, doc, length, passages)
         later = _later(doc, order, new)
