@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import signal
 import time
 from collections.abc import Callable
 from statistics import median
@@ -10,7 +11,7 @@ from typing import Any
 
 from .api import count_candidates
 
-__all__ = ["best_share", "count_candidates", "median_of_medians", "ndcg", "q_error", "slowdown", "speedup", "timed"]
+__all__ = ["best_share", "count_candidates", "TimedOut", "limited", "median_of_medians", "ndcg", "q_error", "slowdown", "speedup", "timed"]
 
 
 def timed(run: Callable[[], Any]) -> tuple[float, Any]:
@@ -19,6 +20,27 @@ def timed(run: Callable[[], Any]) -> tuple[float, Any]:
     return time.perf_counter() - t, out
 
 
+class TimedOut(Exception):
+    """A run that took longer than it may."""
+
+
+def limited(run: Callable[[], Any], limit_s: float) -> tuple[float, Any]:
+    """Seconds and result, or (infinity, None) where the run is stopped after ``limit_s``; for the main thread only."""
+
+    def stop(*_: Any) -> None:
+        raise TimedOut
+
+    before = signal.signal(signal.SIGALRM, stop)
+    signal.setitimer(signal.ITIMER_REAL, limit_s)
+    try:
+        return timed(run)
+    except TimedOut:
+        return math.inf, None
+    finally:
+        signal.setitimer(signal.ITIMER_REAL, 0)
+        signal.signal(signal.SIGALRM, before)
+
+
 def slowdown(times: dict[str, float]) -> dict[str, float]:
     """Each plan's time over that of the fastest."""
     best = min(times.values())
