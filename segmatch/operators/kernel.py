@@ -187,7 +187,7 @@ class Kernel:
             return self._pad(plan, space)
         left, right = plan.kids
         gap = 1 if left.node.points_only and right.node.points_only else 0
-        ls, rs = self._sides(space)
+        ls, rs = self._sides(space, plan.node)
         if gap and (left.node.nullable or right.node.nullable):
             # a side that may match no row leaves the other side's segments as they are
             a, b = self.run(left, replace(ls, ends=None)), self.run(right, replace(rs, starts=None))
@@ -207,12 +207,38 @@ class Kernel:
             b = self.run(right, rs) if len(a) else _none()  # nothing to join: the other side isn't needed
         return self._join(plan.node, a, b, gap, space)
 
-    def _sides(self, space: Space) -> tuple[Space, Space]:
-        """Spaces of the two sides: each keeps its outer end."""
+    def _sides(self, space: Space, node: Node) -> tuple[Space, Space]:
+        """Spaces of the two sides: each keeps its outer end, and its inner one lies no further from the other's than a match is long."""
         if space.pairs is not None:
             i, j = space.pairs
-            return Space(starts=_mask(self.b.size, i)), Space(ends=_mask(self.b.size, j))
-        return Space(starts=space.starts), Space(ends=space.ends)
+            space = Space(starts=_mask(self.b.size, i), ends=_mask(self.b.size, j))
+        return Space(starts=space.starts, ends=self._before(space.ends, node)), Space(starts=self._after(space.starts, node), ends=space.ends)
+
+    def _after(self, starts: np.ndarray | None, node: Node) -> np.ndarray | None:
+        """Positions that a match from one of these starts can reach."""
+        if starts is None:
+            return None
+        at = np.flatnonzero(starts)
+        return _covered(self.b.size, at, self._furthest(at, node))
+
+    def _furthest(self, at: np.ndarray, node: Node) -> np.ndarray:
+        hi, cap, t = self.b.last[at], node.bound().hi, node.bound("time").hi
+        if cap is not None:
+            hi = np.minimum(hi, at + cap)
+        return hi if t is None else np.minimum(hi, self._time_ends(at, Window(0, t, "time"))[1])
+
+    def _before(self, ends: np.ndarray | None, node: Node) -> np.ndarray | None:
+        """Positions from which a match can reach one of these ends."""
+        if ends is None:
+            return None
+        at = np.flatnonzero(ends)
+        lo, cap, t = self.b.first[at], node.bound().hi, node.bound("time").hi
+        if cap is not None:
+            lo = np.maximum(lo, at - cap)
+        if t is not None:
+            times, key = self._time_key()
+            lo = np.maximum(lo, np.searchsorted(key, self._keyed(self.b.first[at], times[at] - t), side="left"))
+        return _covered(self.b.size, lo, at)
 
     def _join(self, node: Node, a: Segs, b: Segs, gap: int, space: Space) -> Segs:
         """Pairs with left end (plus gap) = right start in one series, inside the windows."""
@@ -254,7 +280,7 @@ class Kernel:
     def _gap(self, plan: Plan, space: Space) -> Segs:
         """Left and right with any stretch between: no stretch is made."""
         left, middle, right = plan.kids
-        ls, rs = self._sides(space)
+        ls, rs = self._sides(space, plan.node)
         a = self.run(left, ls)
         if not len(a):
             return _none()
@@ -277,7 +303,7 @@ class Kernel:
         """Any stretch before (or after) the other side: only the tightest match for each end (or start) counts."""
         before = plan.op == "chain_pad_left"
         any_, core = plan.kids if before else plan.kids[::-1]
-        ls, rs = self._sides(space)
+        ls, rs = self._sides(space, plan.node)
         s = self.run(core, rs if before else ls)
         w, node = any_.node.bound(), plan.node
         cap = node.bound().hi
@@ -350,7 +376,7 @@ class Kernel:
     def _repeat(self, plan: Plan, space: Space) -> Segs:
         node, (child,) = plan.node, plan.kids
         gap = 1 if child.node.points_only else 0
-        base = self.run(child, self._span(space))
+        base = self.run(child, self._span(space, node))
         base = self._distinct(Segs(base.i, base.j))
         bound = (*node.windows, *node.within)
         caps = tuple(Window(0, w.hi, w.kind) for w in bound if w.hi is not None)
@@ -381,7 +407,7 @@ class Kernel:
         ok = np.flatnonzero(self._inside(out.i, out.j, bound) & self._allowed(out.i, out.j, space))
         return self._distinct(out.at(ok))
 
-    def _span(self, space: Space) -> Space:
+    def _span(self, space: Space, node: Node) -> Space:
         """A repetition's parts lie anywhere from its first start to its last end."""
         if space.pairs is None and space.starts is None and space.ends is None:
             return ALL
@@ -392,15 +418,16 @@ class Kernel:
             np.add.at(edge, j + 1, -1)
             mask = np.cumsum(edge)[:-1] > 0
             return Space(starts=mask, ends=mask)
-        # later parts may start anywhere after an allowed start, and earlier ones end anywhere before an allowed end
-        starts = ends = None
-        if space.starts is not None:
-            at = np.where(space.starts, np.arange(self.b.size), -1)
-            starts = np.maximum.accumulate(at) >= self.b.first
-        if space.ends is not None:
-            at = np.where(space.ends, np.arange(self.b.size), self.b.size)
-            ends = np.minimum.accumulate(at[::-1])[::-1] <= self.b.last
-        return Space(starts=starts, ends=ends)
+        # all parts lie within a match's length behind an allowed start, and before an allowed end
+        starts, ends = self._after(space.starts, node), self._before(space.ends, node)
+        both = starts if ends is None else ends if starts is None else starts & ends
+        return Space(starts=both, ends=both)
+
+
+def _covered(n: int, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """Mask of the positions in some range, both ends included."""
+    edge = np.bincount(lo, minlength=n + 1) - np.bincount(hi + 1, minlength=n + 1) if len(lo) else np.zeros(n + 1, np.int64)
+    return np.cumsum(edge)[:n] > 0
 
 
 def _mask(n: int, at: np.ndarray) -> np.ndarray:

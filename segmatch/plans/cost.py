@@ -44,6 +44,33 @@ AGGREGATE_WEIGHTS = {
     "trend_score": (761.0, 0.0, 99.0),
     "outlier_score": (0.0, 0.0, 34.0),
 }
+#: The same for the array executor, whose operators work on whole arrays: fitted by ``calibrate_ops`` and ``calibrate_aggs`` and rounded.
+KERNEL_WEIGHTS = OPERATOR_WEIGHTS | {
+    "scan_window": 65.0,
+    "scan_eval": 100.0,
+    "scan_index": 100.0,
+    "post_filter": 100.0,
+    "chain_merge": 520.0,
+    "chain_probe_right": 520.0,
+    "chain_probe_left": 520.0,
+    "chain_gap": 520.0,
+    "chain_pad_left": 90.0,
+    "chain_pad_right": 90.0,
+    "either_merge": 90.0,
+    "not_materialized": 350.0,
+    "not_probe": 210.0,
+    "repeat_materialized": 1800.0,
+    "both_merge": 180.0,
+    "both_probe_left": 200.0,
+    "both_probe_right": 200.0,
+}
+KERNEL_AGGREGATES = {
+    "lin_r2": (60.0, 80.0, 90.0),
+    "lin_r2_signed": (60.0, 80.0, 90.0),
+    "corr": (60.0, 80.0, 90.0),
+    "trend_score": (60.0, 60.0, 16.0),
+    "outlier_score": (0.0, 0.0, 7.0),
+}
 _DEFAULT_AGGREGATE = (380.0, 0.0, 100.0)
 
 
@@ -110,6 +137,7 @@ class Stats:
     mean_rows: dict[str, float] = field(default_factory=dict)
     weights: dict[str, float] = field(default_factory=lambda: dict(OPERATOR_WEIGHTS))
     aggregates: dict[str, tuple[float, float, float]] = field(default_factory=lambda: dict(AGGREGATE_WEIGHTS))
+    together: bool = False  # whether probes of one operator run at once, so that none costs more than the whole space
     kleene_term: str = "derived"  # of the two-occurrence term: derived, table or text
 
     def steps(self, node: Node) -> Window:

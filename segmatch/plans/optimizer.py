@@ -121,12 +121,12 @@ class Optimizer:
             yield self._made("chain_merge", node, (l, r), w["chain_merge"] * (l.rows + r.rows + out) + l.cost + r.cost, a, b, l.once + r.once)
         if self.choice.probe:
             probes = expected_distinct(l.rows, m)
-            probed = self.best(right, 1, b, times * probes)
-            yield self._made("chain_probe_right", node, (l, probed), w["chain_probe_right"] * (l.rows + out) + l.cost + repeated(probed, probes), a, b, l.once + probed.once)
+            cost, probed = probing(self.best(right, 1, b, times * probes), probes, r, self.s.together)
+            yield self._made("chain_probe_right", node, (l, probed), w["chain_probe_right"] * (l.rows + out) + l.cost + cost, a, b, l.once + probed.once)
             if not crossed:
                 probes = expected_distinct(r.rows, m)
-                probed = self.best(left, a, 1, times * probes)
-                yield self._made("chain_probe_left", node, (probed, r), w["chain_probe_left"] * (r.rows + out) + r.cost + repeated(probed, probes), a, b, r.once + probed.once)
+                cost, probed = probing(self.best(left, a, 1, times * probes), probes, l, self.s.together)
+                yield self._made("chain_probe_left", node, (probed, r), w["chain_probe_left"] * (r.rows + out) + r.cost + cost, a, b, r.once + probed.once)
         if self.choice.pad and left.always and not right.points_only:
             yield self._made("chain_pad_left", node, (self.best(left, 1, 1), r), w["chain_pad_left"] * (r.rows + out) + r.cost, a, b, r.once)
         if self.choice.pad and right.always and not left.points_only:
@@ -161,6 +161,12 @@ def repeated(plan: Plan, times: float) -> float:
     return plan.once + times * (plan.cost - plan.once)
 
 
+def probing(one: Plan, times: float, whole: Plan, together: bool) -> tuple[float, Plan]:
+    """The cost of probing, and the plan to probe; probes that run together cost no more than the whole space."""
+    cost = repeated(one, times)
+    return (whole.cost, whole) if together and whole.cost < cost else (cost, one)
+
+
 def scan_ops(node: Node, share: bool = True) -> list[str]:
     if node.cond == TRUE:
         return ["scan_window"]
@@ -263,11 +269,11 @@ def estimate(plan: Plan, stats: Stats, a: float | None = None, b: float | None =
             if p.op in ("chain_merge", "chain_gap"):
                 return made(w[p.op] * (l.rows + r.rows + out) + l.cost + r.cost, l, r)
             if p.op == "chain_probe_right":
-                probed = of(right, 1, b)
-                return made(w[p.op] * (l.rows + out) + l.cost + repeated(probed, expected_distinct(l.rows, m)), l, probed)
+                cost, probed = probing(of(right, 1, b), expected_distinct(l.rows, m), r, stats.together)
+                return made(w[p.op] * (l.rows + out) + l.cost + cost, l, probed)
             if p.op == "chain_probe_left":
-                probed = of(left, a, 1)
-                return made(w[p.op] * (r.rows + out) + r.cost + repeated(probed, expected_distinct(r.rows, m)), r, probed)
+                cost, probed = probing(of(left, a, 1), expected_distinct(r.rows, m), l, stats.together)
+                return made(w[p.op] * (r.rows + out) + r.cost + cost, r, probed)
             core = r if p.op == "chain_pad_left" else l
             return made(w[p.op] * (core.rows + out) + core.cost, core)
         left, right = p.kids

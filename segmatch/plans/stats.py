@@ -16,7 +16,7 @@ from ..functions.evaluate import aggregates_of, holds
 from ..lang.expr import TRUE
 from ..operators.chunks import CHUNK, changes, dealt, numbers, run_blocks
 from ..operators.kernel import ALL, Kernel
-from .cost import AGGREGATE_WEIGHTS, OPERATOR_WEIGHTS, Stats
+from .cost import AGGREGATE_WEIGHTS, KERNEL_AGGREGATES, KERNEL_WEIGHTS, OPERATOR_WEIGHTS, Stats
 from .logical import Node, context, functions_of, reach
 
 SAMPLE_SEGMENTS = 4_000
@@ -146,7 +146,7 @@ def draws(block: Block, tree: Node, n_segments: int, seed: int, use_index: bool,
 
 def combined(drawn: list[Draw]) -> Stats:
     """Statistics from what was drawn in each block, weighted by the blocks' sizes."""
-    out = Stats()
+    out = Stats(weights=dict(KERNEL_WEIGHTS), aggregates=dict(KERNEL_AGGREGATES), together=True)
     steps = [d for d in drawn if d[0] == ""]
     out.spacing = sum(d[2] for d in steps) / sum(d[1] for d in steps) if steps else None
     for name in dict.fromkeys(d[0] for d in drawn if d[0]):
