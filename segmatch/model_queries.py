@@ -25,7 +25,7 @@ from .plans.optimizer import estimate, optimize, rule_plan
 from .plans.physical import Plan
 from .plans.stats import sample_stats
 from .registry import add, series
-from .translate import drop_idle, point_runs_to_segments, reassign_conjuncts, split_conjuncts, subset_to_segment, time_conjunct_to_window, translate
+from .translate import drop_idle, point_runs_to_segments, reassign_conjuncts, runs_of_points, split_conjuncts, subset_to_segment, time_conjunct_to_window, translate
 
 V = "walk_user"
 S = f"s AS (SELECT * FROM ({o.SERIES[V]}))"
@@ -76,6 +76,22 @@ def _alternatives(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("tr_alternatives", _alternatives, PAIRS + " SELECT key, i, j, true AS everywhere FROM a WHERE j - i BETWEEN 1 AND 3 AND v1 > v0 AND d <= INTERVAL 9 HOUR")
 
+
+
+def _runs(mode: str, kind: str | None = None) -> Callable[[SparkSession, str], DataFrame]:
+    """Runs of rows that end no lower than they began; read row by row, none of their beginnings may end lower either."""
+    query = runs_of_points(_q(lambda b: both(rep(b.point("D", wl.last("D") >= wl.first("D")), 1, None), b.window("W", steps(0, 6)))), mode)
+    if kind:
+        return lambda s, d: compare(series(s, d, V), query, kind)
+    return lambda s, d: find(series(s, d, V), query)
+
+
+_FINAL = PAIRS + " SELECT key, i, j FROM a WHERE j - i <= 6 AND v1 >= v0"
+_RUNNING = _FINAL + " AND NOT EXISTS (SELECT 1 FROM s AS m WHERE m.key = a.key AND m.i BETWEEN a.i AND a.j AND m.v < a.v0)"
+add("lang_final", _runs("final"), _FINAL)
+add("lang_running", _runs("running"), _RUNNING)
+add("lang_running_automaton", _runs("running", "register"), _RUNNING)
+
 # ---- segments as points, and point patterns as paths
 
 

@@ -6,8 +6,8 @@ from collections.abc import Callable
 from dataclasses import replace
 from itertools import permutations
 
-from .lang.expr import TRUE, Call, Const, Expr, Field, Op, conjunction, conjuncts, rename, variables
-from .lang.pattern import Definition, Pattern, Query, Window, both, rep, var, window_call
+from .lang.expr import TRUE, Bool, Call, Const, Expr, Field, Op, calls, conjunction, conjuncts, rename, variables
+from .lang.pattern import Definition, Pattern, Query, Window, both, chain, neg, rep, var, window_call
 
 
 def _map(p: Pattern, f: Callable[[Pattern], Pattern]) -> Pattern:
@@ -191,6 +191,40 @@ def time_conjunct_to_window(query: Query) -> Query:
     return query if defines == query.defines else replace(query, defines=defines)
 
 
+def runs_of_points(query: Query, mode: str = "final") -> Query:
+    """Repeated points whose condition is about all their rows, by one of the two ways of reading it.
+
+    ``final``: the condition is tried on the whole run. ``running``: on each of its
+    prefixes as well, as executors do that try it row by row, so a run is lost as soon
+    as one prefix fails; that is a run with no failing beginning.
+    """
+    if mode not in ("final", "running"):
+        raise ValueError(mode)
+    fresh: dict[str, Definition] = {}
+    names: dict[str, str] = {}
+
+    def of(p: Pattern) -> Pattern:
+        if p.kind != "rep" or p.lo != 1 or p.hi is not None or p.kids[0].kind != "var" or not _points(query, p.kids[0].name):
+            return p
+        x = p.kids[0].name
+        cond = query.define(x).cond
+        if not any(isinstance(a, Field) and a.var == x for c in calls(cond) for a in c.args):
+            return p
+        run, bad, rest = f"{x}_RUN", f"{x}_FAILS", f"{x}_REST"
+        fresh[run], names[x] = Definition(run, rename(cond, {x: run})), run
+        if mode == "final":
+            return var(run)
+        fresh[bad], fresh[rest] = Definition(bad, Bool("not", (rename(cond, {x: bad}),))), Definition(rest)
+        return both(var(run), neg(chain(var(bad), var(rest))))
+
+    pattern = _map(query.pattern, of)
+    if not names:
+        return query
+    defines = {n: d for n, d in query.defines.items() if n not in names}
+    out = query.with_pattern(pattern, defines=defines | fresh)
+    return replace(out, defines=_renamed(out, names, set(fresh)))
+
+
 RULES = (subset_to_segment, point_runs_to_segments, reassign_conjuncts, time_conjunct_to_window, split_conjuncts, drop_idle)
 
 
@@ -233,4 +267,4 @@ def lint(query: Query) -> list[str]:
     return out
 
 
-__all__ = ["rep", "translate", "lint", *[r.__name__ for r in RULES]]
+__all__ = ["rep", "runs_of_points", "translate", "lint", *[r.__name__ for r in RULES]]
