@@ -8,6 +8,7 @@ buckets of their length. Running sums are window columns of the series.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from functools import reduce
 
@@ -22,6 +23,7 @@ from ..plans.cost import Stats
 from ..plans.logical import Node, needed_bindings, prepare
 from ..plans.optimizer import plan_by_name
 from ..plans.physical import Plan
+from ..runtime import stage, unstage
 
 
 class UnboundedWindow(ValueError):
@@ -389,34 +391,44 @@ class Relational:
         return every.join(found, [*self.by, "i", "j"], "left_anti")
 
     def _repeat(self, plan: Plan, space: Space) -> DataFrame:
-        """Closure by rounds: the newest layer is joined to the base until the window, or the count, ends it."""
+        """Parts end to start: a bounded number of times by as many joins, else by a closure that doubles in each round."""
         node, (child,) = plan.node, plan.kids
         shift = 1 if child.node.points_only else 0
         base = self.run(child).select(*self.by, "i", "j").distinct()
         caps = tuple(Window(0, w.hi, w.kind) for w in (*node.windows, *node.within) if w.hi is not None)
-        step = base.select(*self.by, F.col("i").alias("_m"), F.col("j").alias("_n"))
-        seen = layer = base
-        found = [base] if node.lo <= 1 else []
+
+        def then(a: DataFrame, b: DataFrame) -> DataFrame:
+            b = b.select(*self.by, F.col("i").alias("_m"), F.col("j").alias("_n"))
+            out = a.withColumn("_m", F.col("j") + shift).drop("j").join(b, [*self.by, "_m"]).drop("_m").withColumnRenamed("_n", "j")
+            return self._inside(out.select(*self.by, "i", "j"), caps).distinct()
+
+        if node.hi is None:
+            every = self._closure(base, then)
+            for _ in range(node.lo - 1):  # at least so many: all but one of them one by one
+                every = then(base, every)
+            found = [every]
+        else:
+            layer, found = base, [base] if node.lo <= 1 <= node.hi else []
+            for times in range(2, node.hi + 1):
+                layer = then(layer, base)
+                if times >= node.lo:
+                    found.append(layer)
         if node.lo == 0 and not shift:
-            k = self.rows.select(*self.by, "i", F.col("i").alias("j"))
-            found.append(k)
-        times, most = 1, node.hi
-        while most is None or times < most:
-            layer = layer.withColumn("_m", F.col("j") + shift).drop("j").join(step, [*self.by, "_m"]).drop("_m").withColumnRenamed("_n", "j")
-            layer = self._inside(layer.select(*self.by, "i", "j"), caps).distinct()
-            times += 1
-            if most is None:
-                if times > node.lo:
-                    layer = layer.join(seen, [*self.by, "i", "j"], "left_anti")
-                layer = layer.checkpoint() if layer.sparkSession.sparkContext.getCheckpointDir() else layer.persist()
-                if not layer.head(1):
-                    break
-                seen = seen.unionByName(layer)
-            if times >= node.lo:
-                found.append(layer)
+            found.append(self.rows.select(*self.by, "i", F.col("i").alias("j")))
         out = reduce(lambda a, b: a.unionByName(b), found) if found else base.limit(0)
         return self._finish(out, node, space)
 
+    def _closure(self, base: DataFrame, then: Callable[[DataFrame, DataFrame], DataFrame]) -> DataFrame:
+        """One or more parts: runs of up to 1, 2, 4, ... of them, each round staged, until nothing is added."""
+        seen = stage(base, "runs")
+        size = seen.count()
+        while True:
+            more = stage(seen.unionByName(then(seen, seen)).distinct(), "runs")
+            unstage(seen)
+            seen, was, size = more, size, more.count()
+            if size == was:
+                return seen
+
 
 def _names(c: Call) -> list[str]:
     x, y = (a.col for a in c.args)

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from . import oracles, workloads
 from .api import find
+from .runtime import stage
 from .sources.series import SERIES, walk_supp
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -24,7 +25,7 @@ def add(name: str, f: Query, sql: str | None = None) -> None:
 
 def series(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name == "walk_supp_ref":
-        w = walk_supp(spark, sf_dir)
+        w = stage(walk_supp(spark, sf_dir), "walk")  # read for the average and for the walk itself
         return w.join(w.groupBy("i").agg(F.round(F.avg("v")).cast("long").alias("ref")), "i")
     return SERIES[name](spark, sf_dir)
 
