@@ -24,3 +24,12 @@ def save_matches(matches: DataFrame, path: str) -> None:
 def materialize(df: DataFrame) -> None:
     """Run a plan without keeping its result."""
     df.write.format("noop").mode("overwrite").save()
+
+
+def save_each_batch(found: DataFrame, path: str, checkpoint: str):
+    """A running stream that writes each micro-batch to a folder of its own number, so that one that is run again replaces itself."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return found.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).outputMode("append").start()

@@ -108,3 +108,18 @@ def test_chains_of_points_across_chunks(spark):
     b = Builder()
     query = b.query(chain(*[b.point(n, Field(n, "v") >= 0) for n in "ABC"]))
     assert batch(table(spark, [(1, s, float(s), 0) for s in range(40)]), query, chunk=8) == {(1, s, s + 2) for s in range(38)}
+
+
+def test_each_batch_goes_to_a_folder_of_its_own(spark, tmp_path):
+    from segmatch.sources.sinks import save_each_batch
+
+    data = [(1, s, float((5 * s) % 7), s) for s in range(20)]
+    src = str(tmp_path / "in")
+    for part in (data[:8], data[8:]):
+        table(spark, part).coalesce(1).write.mode("append").parquet(src)
+    stream = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(src)
+    run = save_each_batch(stream_find(stream, rising()), str(tmp_path / "out"), str(tmp_path / "ck"))
+    run.processAllAvailable()
+    run.stop()
+    found = spark.read.parquet(str(tmp_path / "out"))
+    assert {tuple(r) for r in found.select("key", "i", "j").collect()} == batch(table(spark, data), rising()) and found.select("batch").distinct().count() == 2
