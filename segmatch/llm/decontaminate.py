@@ -13,9 +13,10 @@ whole item where it is shorter). The search is that of Wu and Manber:
 A chunk of documents is searched from many places at once: each *lane* has its
 own position, and all lanes look up their shift and move on together.
 
-Patterns are built in blocks of items of about ``ITEM_BYTES`` bytes, so what is
-broadcast at a time is bounded however large the benchmark is; with several
-blocks, the documents are read once for each and the results are merged.
+Patterns are places in the items' own words, not copies. They are built in blocks
+of items of about ``ITEM_BYTES`` bytes, so what is broadcast at a time is bounded
+(some ten times that) however large the benchmark is; the documents are read once
+for all items of a block, and with several blocks the results are merged.
 
 Edge cases: a null text has no words; an item without words or with a null id
 has no window; rows of one item id count as one item; null and repeated
@@ -25,7 +26,6 @@ document ids keep one result row for each input row; other columns aren't read.
 from __future__ import annotations
 
 import hashlib
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 from .bytekit import chunks
 from .common import prepare, schema_of, whole_row
 
-ITEM_BYTES = 2 << 20
+ITEM_BYTES = 16 << 20
 LANES = 4096
 _BITS = 20
 _FOLD = np.uint64(0x9E3779B97F4A7C15)
@@ -72,34 +72,38 @@ def windows(text: str, width: int) -> list[bytes]:
     return [b" " + b" ".join(words[i : i + width]) + b" " for i in range(len(words) - width + 1)]
 
 
+def _codes(text: bytes) -> np.ndarray:
+    """The 8 bytes from each place on as a number."""
+    return np.ndarray((max(0, len(text) - 7),), dtype="<u8", buffer=text, strides=(1,))
+
+
 class ShiftSearch:
-    """Search for patterns whose lengths lie within a factor of two."""
+    """Search for patterns whose lengths lie within a factor of two: stretches of one text, which are not copied."""
 
-    def __init__(self, patterns: list[bytes]):
-        self.m = m = min(map(len, patterns))
+    def __init__(self, joined: bytes, off: np.ndarray, length: np.ndarray):
+        self.m = m = int(length.min())
         self.block = b = max(1, min(8, m // 2))
         self.mask = np.uint64((1 << (8 * b)) - 1)
+        self.head = np.uint64((1 << (8 * min(8, m))) - 1)
         self.shift = np.full(1 << _BITS, m - b + 1, dtype=np.int32)
-        heads = np.frombuffer(b"".join(p[:m] for p in patterns), dtype=np.uint8).reshape(len(patterns), m)
-        padded = np.zeros((len(patterns), m + 8), dtype=np.uint8)
-        padded[:, :m] = heads
+        code = _codes(joined)
         for j in range(m - b + 1):
-            code = np.ascontiguousarray(padded[:, j : j + 8]).view("<u8")[:, 0]
-            np.minimum.at(self.shift, self._slot(code), m - b - j)
-        self.bucket: dict[int, list[int]] = defaultdict(list)
-        for i, slot in enumerate(self._slot(np.ascontiguousarray(padded[:, m - b : m - b + 8]).view("<u8")[:, 0]).tolist()):
-            self.bucket[slot].append(i)
-        self.patterns = patterns
+            np.minimum.at(self.shift, self._slot(code[off + j]), m - b - j)
+        slots = self._slot(code[off + (m - b)]).astype(np.int32)
+        # buckets as runs of equal slots
+        self.order = np.argsort(slots, kind="stable").astype(np.int32)
+        self.slots = slots[self.order]
+        self.off, self.length = off.astype(np.int32), length.astype(np.int32)
 
     def _slot(self, code: np.ndarray) -> np.ndarray:
         return ((code & self.mask) * _FOLD >> np.uint64(64 - _BITS)).astype(np.int64)
 
-    def find(self, text: bytes) -> list[tuple[int, int]]:
+    def find(self, text: bytes, joined: bytes) -> list[tuple[int, int]]:
         """(offset, pattern) of all occurrences; ``text`` ends with 8 bytes that no pattern has."""
         n = len(text) - 8 - self.m
         if n < 0:
             return []
-        code = np.ndarray((len(text) - 7,), dtype="<u8", buffer=text, strides=(1,))
+        code = _codes(text)
         edges = np.linspace(0, n + 1, min(LANES, n + 1) + 1).astype(np.int64)
         at, end = edges[:-1].copy(), edges[1:]
         seen: list[np.ndarray] = []
@@ -115,32 +119,56 @@ class ShiftSearch:
             live = at < end
             if not live.all():
                 at, end = at[live], end[live]
-        found = []
-        for where, slot in np.concatenate(seen, axis=1).T.tolist() if seen else ():
-            for i in self.bucket.get(slot, ()):
-                if text.startswith(self.patterns[i], where):
-                    found.append((where, i))
+        if not seen:
+            return []
+        where, slot = np.concatenate(seen, axis=1)
+        # the patterns of each bucket, first compared by their first bytes, then whole
+        lo, hi = np.searchsorted(self.slots, slot, "left"), np.searchsorted(self.slots, slot, "right")
+        found, own = [], _codes(joined)
+        for part in np.array_split(np.arange(len(where)), max(1, int((hi - lo).sum()) >> 20)):
+            size = (hi - lo)[part]
+            row = np.repeat(part, size)
+            entry = self.order[np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size) + lo[row]]
+            same = np.flatnonzero((code[where[row]] ^ own[self.off[entry]]) & self.head == 0)
+            for w, i in zip(where[row[same]].tolist(), entry[same].tolist(), strict=True):
+                if text.startswith(joined[self.off[i] : self.off[i] + self.length[i]], w):
+                    found.append((w, i))
         return found
 
 
 class PatternBlock:
-    """The windows of some benchmark items, grouped by length."""
+    """The windows of some benchmark items, grouped by length: places in the items' own words."""
 
     def __init__(self, items: list[tuple[str, str]], width: int):
-        owners: dict[bytes, set[str]] = defaultdict(set)
+        self.names = sorted({item for item, _ in items})
+        number = {n: k for k, n in enumerate(self.names)}
+        parts, words, owner = [], [], []
         for item, text in items:
-            for w in windows(text, width):
-                owners[w].add(item)
-        groups: dict[int, list[bytes]] = defaultdict(list)
-        for w in sorted(owners):
-            groups[min(len(w).bit_length(), 6)].append(w)
-        self.searches = [(ShiftSearch(ws), [len(w.split()) for w in ws], [owners[w] for w in ws]) for ws in groups.values()]
-
-    def matches(self, text: bytes) -> Iterator[tuple[int, int, set[str]]]:
-        """(offset, number of words, items) of all occurrences."""
+            own = clean_words(text.encode())
+            if own:
+                parts.append(b" " + b" ".join(own) + b" ")
+                words.append(len(own))
+                owner.append(number[item])
+        self.joined = b"".join(parts) + b"\0" * 16
+        n = np.array(words, np.int64)
+        spaces = np.flatnonzero(np.frombuffer(self.joined, np.uint8) == 0x20)
+        k = np.minimum(n, width)
+        count = n - k + 1
+        item = np.repeat(np.arange(len(n)), count)
+        first = np.arange(len(item)) - np.repeat(np.cumsum(count) - count, count) + np.repeat(np.cumsum(n + 1) - (n + 1), count)
+        off = spaces[first] if len(first) else np.zeros(0, np.int64)
+        length = (spaces[first + k[item]] if len(first) else off) + 1 - off
+        group = np.minimum(np.floor(np.log2(np.maximum(length, 1))).astype(int) + 1, 6)
+        self.searches = []
+        for g in np.unique(group):
+            rows = np.flatnonzero(group == g)
+            self.searches.append((ShiftSearch(self.joined, off[rows], length[rows]), k[item[rows]].astype(np.int32), np.array(owner, np.int32)[item[rows]]))
+
+    def matches(self, text: bytes) -> Iterator[tuple[int, int, str]]:
+        """(offset, number of words, item) of all occurrences."""
         for search, sizes, owners in self.searches:
-            for where, i in search.find(text):
-                yield where, sizes[i], owners[i]
+            for where, i in search.find(text, self.joined):
+                yield where, int(sizes[i]), self.names[owners[i]]
 
 
 def scan_chunk(block: PatternBlock, texts: list[bytes]) -> list[tuple[int, list[tuple[int, int]], set[str]]]:
@@ -159,9 +187,9 @@ def scan_chunk(block: PatternBlock, texts: list[bytes]) -> list[tuple[int, list[
         firsts = np.concatenate([[0], np.cumsum([n + 1 if n else 0 for n in counts])])
         index = np.searchsorted(spaces, [f[0] for f in found])
         docs = np.searchsorted(firsts, index, side="right") - 1
-        for (_, size, items), at, doc in zip(found, index.tolist(), docs.tolist(), strict=True):
+        for (_, size, item), at, doc in zip(found, index.tolist(), docs.tolist(), strict=True):
             out[doc][1].append((at - int(firsts[doc]), at - int(firsts[doc]) + size))
-            out[doc][2].update(items)
+            out[doc][2].add(item)
     return out
 
 
