@@ -144,7 +144,6 @@ def _sums(values: np.ndarray) -> bytes:
 def learn(rows: DataFrame) -> Model | None:
     """Fit on all of ``rows`` (x binary, y int), a staged and bounded table."""
     d = len(STATISTICS)
-    rows = rows.coalesce(PARTITIONS)
     spark = rows.sparkSession
 
     def summed(f) -> np.ndarray | None:
@@ -205,7 +204,8 @@ def score_quality(docs: DataFrame, labels: DataFrame, train: Column, id_col: str
     stats = stage(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(measure, "id long, x binary"), "statistics")
     known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & train).groupBy(F.col(id_col).cast("long").alias("id")).agg((F.avg(F.col(label_col)) >= 0.5).cast("int").alias("y"))
     rows = stats.join(known, "id").orderBy(F.xxhash64("id"), "id").limit(sample).select("x", "y")
-    sent = spark.sparkContext.broadcast(learn(stage(rows, "labelled")))
+    # a limit leaves one partition; the sums are taken over several
+    sent = spark.sparkContext.broadcast(learn(stage(rows.repartition(PARTITIONS), "labelled")))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = sent.value

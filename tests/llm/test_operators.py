@@ -365,3 +365,39 @@ def test_equal_ids_are_ranked_without_gaps(spark):
     got = gapless_rank(df, "g", ["id"], "r").collect()
     for g in (0, 1):
         assert sorted(r.r for r in got if r.g == g) == list(range(250))
+
+
+def test_shift_search_on_items_that_share_windows():
+    rng = random.Random(12)
+    vocab = ["alpha", "b", "gamma", "the", "naïve", "9"]
+    for width in (1, 2, 10):
+        items = [(f"i{k % 9}", " ".join(rng.choice(vocab) for _ in range(rng.randint(0, 25)))) for k in range(20)]
+        texts = [" ".join(rng.choice(vocab) for _ in range(rng.randint(0, 60))) for _ in range(30)] + [items[3][1], items[5][1] + " " + items[6][1]]
+        block = PatternBlock(items, width)
+        for text, (n, runs, found) in zip(texts, scan_chunk(block, [t.encode() for t in texts]), strict=True):
+            assert (n, len({x for a, b in runs for x in range(a, b)}), found) == brute_hits(text, items, width)
+
+
+def test_vocabulary_files_that_split_otherwise(tmp_path):
+    """The short way is taken for the split it was made for only."""
+    import json
+
+    from segmatch import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    assert PreTokenizer(path).simple
+    spec = json.load(open(path))
+    spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"] = r"\p{N}+|[^\s\p{N}]+"
+    spec["added_tokens"][0]["content"] = "[start]"
+    other = tmp_path / "other.json"
+    other.write_text(json.dumps(spec))
+    tool, tok = PreTokenizer(str(other)), Tokenizer.from_file(str(other))
+    assert not tool.simple
+    for text in ("it's 1234 words, don't", "[start] a <|endoftext|>b", "É 12"):
+        counts, special = tool.counts(text)
+        assert special + sum(tool.pieces(k) * n for k, n in counts.items()) == len(tok.encode(text, add_special_tokens=False).ids)
+    spec["pre_tokenizer"] = {"type": "Whitespace"}
+    other.write_text(json.dumps(spec))
+    with pytest.raises(ValueError):
+        PreTokenizer(str(other))
