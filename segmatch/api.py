@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -19,9 +21,12 @@ from .plans.cost import Stats
 from .plans.logical import Node, context, functions_of, needed_bindings, prepare, reach, unsatisfiable
 from .plans.optimizer import plan_by_name
 from .plans.physical import Plan
-from .plans.stats import sample_stats
+from .plans.stats import sample_stats, stats_of_block
 from .runtime import ship
 
+#: Chunks of time are so many windows long: a row goes to one and an eighth of them on average.
+STRETCH = 8
+
 
 def planned(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",), plan: str | Plan = "auto", stats: Stats | None = None, n_series: int = 5) -> tuple[Node, Plan, Stats | None]:
     """The rewritten tree, the plan, and the statistics it was chosen by."""
@@ -40,6 +45,10 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
     ``series`` has the columns of ``by``, a position ``i`` and the measures that
     the query mentions. The query's windows bound matches; without any bound each
     series is worked on as a whole.
+
+    With ``plan`` "auto" or "batch" and no ``stats``, every task chooses its plan by
+    statistics of its own first block, so nothing is read before the search; all plans
+    give the same matches. "sampled" plans once, by a sample of ``planned``.
     """
     query = parse_query(query) if isinstance(query, str) else query
     spark = series.sparkSession
@@ -49,7 +58,11 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
         from .operators.relational import find_relational
 
         return find_relational(series, query, by, plan, share)
-    tree, chosen, stats = planned(series, query, by, plan, stats)
+    if plan in ("auto", "batch") and stats is None:
+        tree, chosen = prepare(query), None
+    else:
+        tree, chosen, stats = planned(series, query, by, "auto" if plan == "sampled" else plan, stats)
+    make = plan_by_name(plan) if chosen is None else None
     names = tree.names()
     wanted = set(names) if with_bindings else {v for v in names if query.measures and any(v in str(e) for e in query.measures.values())} | {v for s in query.subsets.values() for v in s if query.measures}
     keep = needed_bindings(tree, wanted)
@@ -58,16 +71,22 @@ def find(series: DataFrame, query: Query | str, by: tuple[str, ...] = ("key",),
         if ahead:  # conditions that look at so many rows around need chunks of rows
             far = _time_reach(series, by, hi)
         else:
-            width = max(1, hi, int(chunk * (stats.spacing if stats and stats.spacing else mean_spacing(series, by))))
+            width = max(1, STRETCH * hi)
     schema = _schema(series, by, query, sorted(wanted) if with_bindings else [])
     if unsatisfiable(tree):
         return spark.createDataFrame([], schema)
 
     users = registered(functions_of(tree) | {c.name for e in query.measures.values() for c in calls(e)})
+    mine: list[Plan] = [chosen] if chosen is not None else []
+
+    def planner(block: Block) -> Plan:
+        if not mine:
+            mine.append(make(tree, stats_of_block(block, tree, use_index=share)))
+        return mine[0]
 
     def search(table: pa.Table) -> pa.Table:
         use(users)
-        return search_block(table, by, chosen, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [], (hi, width) if width else None)
+        return search_block(table, by, planner, keep, query, share, far, chunk, sorted(wanted) if with_bindings else [], (hi, width) if width else None)
 
     if width:
         return dealt_by_time(series, list(by), hi, width).mapInArrow(run_blocks(search, list(by)), schema)
@@ -88,14 +107,7 @@ def _time_reach(series: DataFrame, by: tuple[str, ...], hi: int) -> int:
     return 2 * int(most or 0)
 
 
-def mean_spacing(series: DataFrame, by: tuple[str, ...]) -> float:
-    """Mean time from row to row of a series."""
-    t = micros(series)
-    r = series.groupBy(*by).agg((F.max(t) - F.min(t)).alias("span"), F.count("*").alias("n")).agg(F.sum("span").alias("span"), F.sum("n").alias("n")).first()
-    return float(r.span or 0) / max(1, r.n or 0)
-
-
-def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str], query: Query, share: bool, far: int | None, chunk: int, binds: list[str], times: tuple[int, int] | None = None) -> pa.Table:
+def search_block(table: pa.Table, by: tuple[str, ...], planner: Callable[[Block], Plan], keep: set[str], query: Query, share: bool, far: int | None, chunk: int, binds: list[str], times: tuple[int, int] | None = None) -> pa.Table:
     """Matches that chunks of one block own; ``times``: longest match and chunks' length, if these are stretches of time."""
     n = table.num_rows
     starts = changes(table, [*by, "chunk"])
@@ -110,7 +122,7 @@ def search_block(table: pa.Table, by: tuple[str, ...], plan: Plan, keep: set[str
     if times:
         everyone = np.arange(n)
         block.reach = int((kernel._time_ends(everyone, Window(0, times[0], "time"))[1] - everyone).max()) if n else 0
-    out = kernel.run(plan)
+    out = kernel.run(planner(block))
     if times:
         ok = np.flatnonzero(numbers(table["t"])[out.i] // times[1] == numbers(table["chunk"])[out.i])
         out = out.at(ok)
