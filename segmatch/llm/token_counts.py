@@ -18,6 +18,8 @@ table gives an empty result; columns besides the two named are not read.
 
 from __future__ import annotations
 
+import json
+import os
 import re
 import unicodedata
 from collections import Counter
@@ -61,6 +63,21 @@ def _byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
+# The normalizer and the split that the short way below stands for, as the library writes them.
+_NORMALIZER = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]}
+_SPLIT = {
+    "type": "Sequence",
+    "pretokenizers": [
+        {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+        {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+    ],
+}
+
+
+def _byte_level(spec: dict | None) -> bool:
+    return spec is not None and (spec["type"] == "ByteLevel" or any(_byte_level(s) for s in spec.get("pretokenizers", ())))
+
+
 class PreTokenizer:
     """Splits text as the library does, and counts the pieces of one pre-token."""
 
@@ -68,13 +85,19 @@ class PreTokenizer:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
+        known = json.loads(self.tok.to_str())
+        # the short way is that of one way to normalise and split; any other file goes through the library throughout
+        self.simple = known["normalizer"] == _NORMALIZER and known["pre_tokenizer"] == _SPLIT
+        if not (self.simple or _byte_level(known["pre_tokenizer"])):
+            raise ValueError("only vocabularies of byte-level pre-tokens can be counted from pre-tokens")
         special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.special = re.compile("|".join(map(re.escape, sorted(special, key=len, reverse=True)))) if special else None
+        self.mark = os.path.commonprefix(special)
         self.back = {v: k for k, v in _byte_letters().items()}
 
     def counts(self, text: str) -> tuple[Counter, int]:
         """Frequencies of pre-tokens, and the number of special tokens."""
-        if self.special is None or "<|" not in text:
+        if self.special is None or self.mark not in text:
             return self._plain(text), 0
         parts = self.special.split(text)
         total: Counter = Counter()
@@ -83,9 +106,9 @@ class PreTokenizer:
         return total, len(parts) - 1
 
     def _plain(self, text: str) -> Counter:
-        if _SIMPLE.fullmatch(text):
+        if self.simple and _SIMPLE.fullmatch(text):
             return Counter(_pattern().findall(text.lower()))
-        found = self.tok.pre_tokenizer.pre_tokenize_str(self.tok.normalizer.normalize_str(text))
+        found = self.tok.pre_tokenizer.pre_tokenize_str(self.tok.normalizer.normalize_str(text) if self.tok.normalizer else text)
         return Counter(bytes(self.back[c] for c in word).decode("utf-8", "surrogateescape") for word, _ in found)
 
     def pieces(self, pretoken: str) -> int:
