@@ -163,7 +163,7 @@ class Kernel:
     def run(self, plan: Plan, space: Space = ALL) -> Segs:
         out = getattr(self, "_" + plan.op.split("_")[0])(plan, space)
         node = plan.node
-        for name, cond in node.post:
+        for name, cond in node.post if len(out) else ():  # an empty side may not have come to all its variables
             i, j = out.binds[name] if name in out.binds else (out.i, out.j)
             out = out.at(np.flatnonzero(holds(cond, self.b, name, i, j, out.binds, self.share)))
         self.counts[plan.op] += len(out)
@@ -359,6 +359,7 @@ class Kernel:
 
     def _either(self, plan: Plan, space: Space) -> Segs:
         parts = [self.run(k, space) for k in plan.kids]
+        parts = [p for p in parts if len(p)] or parts[:1]
         common = set.intersection(*({*p.binds} for p in parts)) if parts else set()
         out = Segs(np.concatenate([p.i for p in parts]), np.concatenate([p.j for p in parts]), {k: (np.concatenate([p.binds[k][0] for p in parts]), np.concatenate([p.binds[k][1] for p in parts])) for k in common})
         ok = np.flatnonzero(self._inside(out.i, out.j, plan.node.windows))

@@ -300,3 +300,16 @@ def test_event_trees_buffer_what_the_span_would_prune():
     b = block(_walk(3, 40))
     kept = [run_event_tree(b, wl.w_vee(fall=-0.2, rise=0.2, leg=3, span=s))[1]["conditions"] for s in (8, 30)]
     assert kept[0] == kept[1]
+
+
+def test_conditions_on_variables_of_a_side_that_is_never_run():
+    """Blocks without a match of one side give none, whatever conditions wait for the other side's variables."""
+    n = 30
+    b = Block.of(np.zeros(n, int), {"v": np.arange(n), "ticker": np.zeros(n, int), "t": np.arange(n) * 1_000_000})
+    query = wl.w_three_rises(ticker=7)
+    tree = prepare(query)
+    for p in enumerate_plans(tree):
+        b.cache.clear()
+        assert len(Kernel(b, needed_bindings(tree, set())).run(p)) == 0
+    for probe in (True, False):
+        assert len(Kernel(b, needed_bindings(tree, set())).run(optimize(tree, stats_of_block(b, tree), allow_probe=probe))) == 0
