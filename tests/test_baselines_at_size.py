@@ -36,3 +36,19 @@ def within_limit(kind, query, series, share=True):
 
 def test_automaton():
     within_limit("automaton", wl.w_vee(), 20)
+
+
+@pytest.mark.parametrize("ends", ["start", "end", "mixed"])
+def test_direct_sums_walk_as_they_add(ends):
+    """Segments with one end in common are added up in one walk: the same sums as from the shared index."""
+    b, rng = many(3, 40), np.random.default_rng(1)
+    i, j = rng.integers(0, 30, 200), rng.integers(0, 10, 200)
+    order = np.argsort(i if ends == "start" else i + j, kind="stable") if ends != "mixed" else np.arange(200)
+    i, j = i[order], (i + j)[order]
+    r2 = REGISTRY["lin_r2_signed"]
+    args = ("i", "v")
+    assert np.array_equal(r2.evaluate(b, i, j, args, True), r2.evaluate(b, i, j, args, False), equal_nan=True)
+
+
+def test_register_automaton_without_sharing():
+    within_limit("register", wl.w_vee(), 20, share=False)
