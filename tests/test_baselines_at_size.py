@@ -52,3 +52,7 @@ def test_direct_sums_walk_as_they_add(ends):
 
 def test_register_automaton_without_sharing():
     within_limit("register", wl.w_vee(), 20, share=False)
+
+
+def test_nested_automaton():
+    within_limit("nested", wl.w_limit_sell(rise=1.1), 20)
