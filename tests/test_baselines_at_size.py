@@ -56,3 +56,7 @@ def test_register_automaton_without_sharing():
 
 def test_nested_automaton():
     within_limit("nested", wl.w_limit_sell(rise=1.1), 20)
+
+
+def test_register_automaton():
+    within_limit("register", wl.w_vee(), 20)
