@@ -38,3 +38,23 @@ def test_statistics_make_only_the_segments_they_draw():
     assert abs(drawn["A1"][3] / drawn["A1"][2] - 1 / 50) < 0.01
     few = {d[0]: d for d in draws(b, tree, 1 << 40, 7, True, n_starts=30)}  # all segments of some starts
     assert few["W1"][2] == few["W1"][1] * 30 / ROWS
+
+
+def test_only_allowed_ends_are_laid_out():
+    b = crowded()
+    (leaf,) = [x for x in leaves(prepare(wl.w_fall_chain())) if x.name == "W"]
+    mine = b.columns["ticker"] == 7
+    found = []
+    assert peak_mb(lambda: found.append(Kernel(b, set())._candidates(leaf, Space(starts=mine, ends=mine)))) < 20
+    at = np.flatnonzero(mine).tolist()
+    assert list(zip(found[0].i.tolist(), found[0].j.tolist(), strict=True)) == [(i, j) for i in at for j in at if j >= i]
+
+
+def test_blocks_are_whole_chunks_in_order():
+    rng = np.random.default_rng(5)
+    for size in (1, 3, 7):
+        chunk = np.repeat(np.arange(12), rng.integers(1, 9, 12))
+        table = pa.table({"key": np.zeros(len(chunk), np.int64), "chunk": chunk, "i": np.arange(len(chunk))})
+        got = list(blocks(iter(table.to_batches(max_chunksize=size)), ["key"], rows=10))
+        assert len(got) > 1 and pa.concat_tables(got).equals(table)
+        assert not any(set(a["chunk"].to_pylist()) & set(c["chunk"].to_pylist()) for a, c in zip(got, got[1:], strict=False))
