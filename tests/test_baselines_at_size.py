@@ -60,3 +60,7 @@ def test_nested_automaton():
 
 def test_register_automaton():
     within_limit("register", wl.w_vee(), 20)
+
+
+def test_event_tree_by_cost():
+    within_limit("tree_cost", wl.w_vee(), 40)
