@@ -64,3 +64,7 @@ def test_register_automaton():
 
 def test_event_tree_by_cost():
     within_limit("tree_cost", wl.w_vee(), 40)
+
+
+def test_event_tree_without_sharing():
+    within_limit("tree", wl.w_vee(), 40, share=False)
