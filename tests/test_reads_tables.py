@@ -30,3 +30,8 @@ def against_sql(spark, duck, sf_dir, name, table):
 def test_candidates_of_every_series(spark, duck, sf01):
     assert all(r["value"] > 0 for r in against_sql(spark, duck, sf01, "m_space_count", "lineitem"))
     assert count_candidates((25, 30), (1, 5), 20) == 0  # no room, not less than none
+
+
+def test_cardinalities_of_every_series(spark, duck, sf01):
+    found = against_sql(spark, duck, sf01, "opt_card", "events")
+    assert {r["kind"] for r in found} == {"leaf", "both", "either", "neg", "chain", "rep"} and len({r["n"] for r in found}) > 5
