@@ -35,3 +35,8 @@ def test_candidates_of_every_series(spark, duck, sf01):
 def test_cardinalities_of_every_series(spark, duck, sf01):
     found = against_sql(spark, duck, sf01, "opt_card", "events")
     assert {r["kind"] for r in found} == {"leaf", "both", "either", "neg", "chain", "rep"} and len({r["n"] for r in found}) > 5
+
+
+def test_unsatisfiable_windows_of_every_series(spark, duck, sf01):
+    found = against_sql(spark, duck, sf01, "rw_unsatisfiable", "events")
+    assert all(r["together"] == 0 for r in found) and any(r["near"] and r["far"] for r in found)
