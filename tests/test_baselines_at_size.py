@@ -5,6 +5,7 @@ import pytest
 
 from segmatch import workloads as wl
 from segmatch.baselines.executors import EXECUTORS
+from segmatch.functions import aggregates
 from segmatch.functions.aggregates import REGISTRY, Block
 from segmatch.measures import limited
 from segmatch.operators.kernel import Kernel
@@ -68,3 +69,31 @@ def test_event_tree_by_cost():
 
 def test_event_tree_without_sharing():
     within_limit("tree", wl.w_vee(), 40, share=False)
+
+
+def fans(block: Block, runs: int, k: int, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """Segments as a leaf of an event tree asks for them: all starts of each last row, the same of each series."""
+    ends = np.unique(block.first)[:runs] + least + k - 1
+    return (ends[:, None] - np.arange(least + k - 1, least - 1, -1)).reshape(-1), np.repeat(ends, k)
+
+
+def test_equal_runs_are_walked_side_by_side(monkeypatch):
+    """All that event trees ask for without sharing, of series that are equally long, is added up series by series at once."""
+
+    def listed(*_):
+        raise AssertionError("segments added up one by one")
+
+    monkeypatch.setattr(aggregates, "_in_runs", listed)
+    within_limit("tree", wl.w_vee(), 40, share=False)
+
+
+@pytest.mark.parametrize(("runs", "k", "least"), [(1, 250, 10), (3, 2, 0), (3, 1, 5), (40, 37, 3), (40, 37, 0)])
+def test_equal_runs_give_the_same_sums(runs, k, least):
+    b = many(40)
+    i, j = fans(b, runs, k, least)
+    shorter = np.arange(len(i)) != len(i) // 2  # one less: not all of one shape
+    for f in ("lin_r2", "lin_r2_signed", "corr"):
+        for x, y in ((i, j), (i[::-1], j[::-1]), (i[shorter], j[shorter])):
+            assert np.array_equal(REGISTRY[f].evaluate(b, x, y, ("i", "v"), True), REGISTRY[f].evaluate(b, x, y, ("i", "v"), False), equal_nan=True)
+    floats = Block.of(b.first, {"v": b.columns["v"] / 7, "t": b.columns["t"]})
+    assert np.allclose(r := REGISTRY["lin_r2"].evaluate(floats, i, j, ("i", "v"), False), REGISTRY["lin_r2"].evaluate(b, i, j, ("i", "v"), False), equal_nan=True) and len(r) == len(i)
