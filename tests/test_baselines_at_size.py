@@ -97,3 +97,12 @@ def test_equal_runs_give_the_same_sums(runs, k, least):
             assert np.array_equal(REGISTRY[f].evaluate(b, x, y, ("i", "v"), True), REGISTRY[f].evaluate(b, x, y, ("i", "v"), False), equal_nan=True)
     floats = Block.of(b.first, {"v": b.columns["v"] / 7, "t": b.columns["t"]})
     assert np.allclose(r := REGISTRY["lin_r2"].evaluate(floats, i, j, ("i", "v"), False), REGISTRY["lin_r2"].evaluate(b, i, j, ("i", "v"), False), equal_nan=True) and len(r) == len(i)
+
+
+def test_segments_stay_in_arrays():
+    """A task's segments are no Python pairs until someone reads them as such."""
+    for kind in ("register", "nested", "automaton", "tree", "brute"):
+        b = many(2, 60)
+        out = EXECUTORS[kind](b, wl.w_vee(), True)[0]
+        assert isinstance(out.i, np.ndarray) and len(out) == len(out.i) == len(out.j) > 0
+        assert list(out) == sorted(set(out)) and out[0] == (out.i[0], out.j[0])
